@@ -2,10 +2,21 @@
 
 from __future__ import annotations
 
+from .chat_format import OP2_SQL, op2_chat_format
+from .decontaminate import OP8_SQL, op8_prefix_decontaminate
+from .packing import op7_vector_packing
 from .suffix_dedup import op1_suffix_array_dedup
+from .token_files import op6_token_files
 
 QUERIES = {
     "op1_suffix_array_dedup": op1_suffix_array_dedup,
+    "op2_chat_format": op2_chat_format,
+    "op6_token_files": op6_token_files,
+    "op7_vector_packing": op7_vector_packing,
+    "op8_prefix_decontaminate": op8_prefix_decontaminate,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op2_chat_format": OP2_SQL,
+    "op8_prefix_decontaminate": OP8_SQL,
+}
