@@ -33,7 +33,7 @@ from .suffix import common_prefixes, pack_bytes, suffix_array
 from .textnum import byte_sums, spans_hash, window_min
 
 #: Bytes of an inner fingerprint, of which each window has its smallest.
-GRAM = 16
+GRAM = 64
 _FACTS = T.StructType([T.StructField("shard", T.IntegerType()), T.StructField("bucket", T.LongType()), T.StructField("payload", T.BinaryType()), T.StructField("starts", T.BinaryType())])
 _FACTS_ARROW = pa.schema([("shard", pa.int32()), ("bucket", pa.int64()), ("payload", pa.binary()), ("starts", pa.binary())])
 _REPLY = T.StructType([*_FACTS.fields, T.StructField("doc_id", T.LongType()), T.StructField("first", T.BooleanType())])
