@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .chat_format import OP2_SQL, op2_chat_format
 from .decontaminate import OP8_SQL, op8_prefix_decontaminate
+from .language_id import op9_language_id
 from .packing import op7_vector_packing
 from .suffix_dedup import op1_suffix_array_dedup
 from .token_files import op6_token_files
@@ -14,6 +15,7 @@ QUERIES = {
     "op6_token_files": op6_token_files,
     "op7_vector_packing": op7_vector_packing,
     "op8_prefix_decontaminate": op8_prefix_decontaminate,
+    "op9_language_id": op9_language_id,
 }
 
 ORACLE_SQL: dict[str, str] = {
