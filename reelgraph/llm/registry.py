@@ -5,17 +5,21 @@ from __future__ import annotations
 from .chat_format import OP2_SQL, op2_chat_format
 from .decontaminate import OP8_SQL, op8_prefix_decontaminate
 from .language_id import op9_language_id
+from .lz_fingerprint import op4_lz_fingerprint
 from .packing import op7_vector_packing
 from .suffix_dedup import op1_suffix_array_dedup
 from .token_files import op6_token_files
+from .toxicity import op10_toxicity_fm
 
 QUERIES = {
     "op1_suffix_array_dedup": op1_suffix_array_dedup,
     "op2_chat_format": op2_chat_format,
+    "op4_lz_fingerprint": op4_lz_fingerprint,
     "op6_token_files": op6_token_files,
     "op7_vector_packing": op7_vector_packing,
     "op8_prefix_decontaminate": op8_prefix_decontaminate,
     "op9_language_id": op9_language_id,
+    "op10_toxicity_fm": op10_toxicity_fm,
 }
 
 ORACLE_SQL: dict[str, str] = {
