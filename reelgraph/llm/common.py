@@ -92,7 +92,7 @@ MINIMA = T.StructType([T.StructField("value", T.LongType()), T.StructField("shar
 
 
 def repeated_minima(docs: DataFrame, known: DataFrame, minima: Callable[[Shard], tuple[np.ndarray, np.ndarray]]) -> DataFrame:
-    """shard, value: the window minima of a shard that occur again anywhere.
+    """shard, value, n: the window minima of a shard that occur again anywhere.
 
     ``minima`` gives, for a shard, the place and the value of each place that is
     some window's minimum. A shard sends each of its values once, with its count,
@@ -108,7 +108,7 @@ def repeated_minima(docs: DataFrame, known: DataFrame, minima: Callable[[Shard],
     values = beside(docs, known).applyInArrow(emit, MINIMA)
     from pyspark.sql import Window
 
-    return values.withColumn("n", F.sum("n").over(Window.partitionBy("value"))).filter("n > 1").select("shard", "value")
+    return values.withColumn("n", F.sum("n").over(Window.partitionBy("value"))).filter("n > 1").select("shard", "value", "n")
 
 
 def minimum_places(h: np.ndarray, starts: np.ndarray, low: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
