@@ -1,8 +1,92 @@
-"""The training-data pipeline: stages over documents."""
+"""The training-data pipeline: documents in, packed training sequences out.
 
-STAGES: list = []
-ORACLE_SQL = None
+Each stage takes (spark, docs, sf_dir), works on every row that the stage before
+it kept, and returns a DataFrame that is written as Parquet and read again as the
+next stage's docs. All but the last return the columns of documents. Null texts
+and null ids pass through stages 1 to 4 like empty texts; repeated rows are near
+copies of each other; an empty table gives empty results; further columns of
+documents are carried along unless they clash with documents' own.
+"""
 
+from __future__ import annotations
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from reelgraph.llm.decontaminate import contaminated, find_benchmark_passages
+from reelgraph.llm.jaccard_join import near_documents
+from reelgraph.llm.language_id import fold
+from reelgraph.llm.packing import pack_documents
+from reelgraph.llm.suffix_dedup import remove_repeated_bytes
+from reelgraph.llm.tokens import vocabulary
+from reelgraph.llm.toxicity import learn_toxicity, score_toxicity
+from reelgraph.runtime import prepare, staged, table
+
+#: Score from which a document is rejected.
+TOXIC = 0.7
+#: Near copies in the pipeline: words in a shingle, percent of likeness.
+WORDS, PERCENT = 5, 80
+
+
+def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Leaves out documents that the toxicity machine scores TOXIC or more."""
+    prepare(spark)
+    machine = learn_toxicity(docs.filter(fold(3) != 1), table(spark, sf_dir, "labels"))
+    return score_toxicity(docs, machine, "__toxicity").filter(F.col("__toxicity") < TOXIC).select(docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps the document of the smallest doc_id of each group of near copies.
+
+    Where rows share that doc_id, one of those with equal texts stays."""
+    prepare(spark)
+    found = staged(near_documents(docs, percent=PERCENT, size=WORDS), "near")
+    stay = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("__stay_rows")).select(F.col("doc_id").alias("__stay_id"), "__stay_rows")
+    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("__stay_id")))
+    if not stay.filter("__stay_rows > 1").take(1):
+        return kept.select(docs.columns)
+    return kept.filter("__stay_rows = 1").select(docs.columns).unionByName(kept.filter("__stay_rows > 1").select(docs.columns).dropDuplicates(["doc_id", "text"]))
+
+
+def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Takes passages of 200 bytes and more that stand elsewhere too out of the
+    texts. Cuts are moved to whole characters: a character cut in two goes. A
+    document of which nothing is left goes, unless it was empty before."""
+    prepare(spark)
+    found = remove_repeated_bytes(docs, whole_characters=True).filter("n_removed > 0")
+    cut = found.select(F.col("doc_id").alias("__cut_id"), F.col("kept").cast("string").alias("__kept"), F.lower(F.hex("digest")).alias("__digest")).dropDuplicates(["__cut_id", "__digest"])
+    joined = docs.join(cut, F.col("doc_id").eqNullSafe(F.col("__cut_id")) & (F.sha2(F.col("text"), 256) == F.col("__digest")), "left")
+    text = F.coalesce("__kept", "text")
+    columns = [text.alias("text") if c == "text" else F.char_length(text).cast("long").alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
+    return joined.filter(F.col("__kept").isNull() | (F.char_length("__kept") > 0)).select(columns)
+
+
+def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Leaves out documents of which benchmark passages cover a twentieth or more."""
+    prepare(spark)
+    found = find_benchmark_passages(docs, table(spark, sf_dir, "benchmark"))
+    bad = found.filter(contaminated()).select(F.col("doc_id").alias("__bad_id")).distinct()
+    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__bad_id")), "left_anti").select(docs.columns)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of documents in training sequences, with their ids."""
+    prepare(spark)
+    return pack_documents(docs, vocabulary(), with_ids=True)
+
+
+STAGES = [
+    ("toxicity", toxicity),
+    ("near_duplicates", near_duplicates),
+    ("repeated_passages", repeated_passages),
+    ("decontaminated", decontaminated),
+    ("packed", packed),
+]
+ORACLE_SQL = None  # learned scores and token ids have no SQL form
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = staged(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

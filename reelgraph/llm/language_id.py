@@ -165,13 +165,13 @@ def learn_prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
 
 def predict_languages(docs: DataFrame, prototypes: dict[str, np.ndarray], sharpness: float = 12.0) -> DataFrame:
     """All columns of docs but text, with lang_pred and score: the softmax share
-    of the best cosine, times ``sharpness``."""
+    of the best cosine, times ``sharpness``; columns of these names are replaced."""
     names = sorted(prototypes)
     matrix = np.stack([prototypes[n] for n in names]) if names else np.zeros((0, DIMENSIONS))
     if len(names) > 1:
         matrix = _unit(matrix - matrix.mean(axis=0))
     matrix = matrix.astype(np.float32).T
-    others = [c for c in docs.columns if c != "text"]
+    others = [c for c in docs.columns if c not in ("text", "lang_pred", "score")]
 
     def predict(batches):
         for batch in batches:

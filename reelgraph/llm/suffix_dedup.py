@@ -21,6 +21,8 @@ gives an empty result; columns other than doc_id and text don't matter.
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -37,7 +39,7 @@ GRAM = 64
 _FACTS = T.StructType([T.StructField("shard", T.IntegerType()), T.StructField("bucket", T.LongType()), T.StructField("payload", T.BinaryType()), T.StructField("starts", T.BinaryType())])
 _FACTS_ARROW = pa.schema([("shard", pa.int32()), ("bucket", pa.int64()), ("payload", pa.binary()), ("starts", pa.binary())])
 _REPLY = T.StructType([*_FACTS.fields, T.StructField("doc_id", T.LongType()), T.StructField("first", T.BooleanType())])
-_RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType())])
+_RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("digest", T.BinaryType())])
 
 
 def _windows(shard: Shard, length: int) -> tuple[np.ndarray, np.ndarray]:
@@ -101,10 +103,13 @@ def _repeats_inside(shard: Shard, starts: np.ndarray, length: int) -> np.ndarray
     return again[starts]
 
 
-def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None = None) -> DataFrame:
-    """doc_id, n_bytes, n_removed, spans (removed runs, in bytes), kept (the rest).
+def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None = None, whole_characters: bool = False) -> DataFrame:
+    """doc_id, n_bytes, n_removed, spans (removed runs, in bytes), kept (the rest),
+    digest (with ``whole_characters`` and where bytes were removed: SHA-256 of the
+    bytes that came in, to tell rows of one doc_id apart).
 
-    A byte goes if any ``length`` bytes around it also start anywhere else.
+    A byte goes if any ``length`` bytes around it also start anywhere else. With
+    ``whole_characters``, kept leaves out what is left of a character cut in two.
     """
     n = shards or shard_count(docs)
     base = sharded(docs, n)
@@ -143,7 +148,7 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
 
     def finish(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
-            return _rows([], [], [], [], [])
+            return _rows([], [], [], [], [], [])
         facts = right.filter(pa.compute.is_valid(right["bucket"])).sort_by("bucket").to_pylist()
         shard = Shard(left, copy_map(right.filter(pa.compute.is_valid(right["doc_id"]))))
         gone = np.zeros(len(shard.bytes), bool)
@@ -157,7 +162,7 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
                 lo, hi = cut[fact["bucket"]], cut[fact["bucket"] + 1]
                 hit[lo:hi] |= np.unpackbits(np.frombuffer(fact["payload"], np.uint8), count=hi - lo).astype(bool)
             gone = covered(starts[hit[place]], length, len(shard.bytes))
-        sizes, removed, spans, kept = [], [], [], []
+        sizes, removed, spans, kept, digest = [], [], [], [], []
         off = shard.offsets
         for k in range(len(shard.doc_id)):
             mask = gone[off[k] : off[k + 1]]
@@ -167,8 +172,10 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
             sizes.append(len(mask))
             removed.append(int(mask.sum()))
             spans.append([{"start": int(a), "end": int(z)} for a, z in zip(s, e, strict=True)])
-            kept.append(shard.bytes[off[k] : off[k + 1]][~mask].tobytes())
-        return _rows(shard.doc_id.tolist(), sizes, removed, spans, kept)
+            rest = shard.bytes[off[k] : off[k + 1]][~mask].tobytes()
+            kept.append(rest.decode("utf-8", "ignore").encode() if whole_characters and len(s) else rest)
+            digest.append(hashlib.sha256(shard.text(k)).digest() if whole_characters and len(s) else None)
+        return _rows(shard.doc_id.tolist(), sizes, removed, spans, kept, digest)
 
     nothing = F.lit(None)
     right = low.select("shard", "value", nothing.cast("long").alias("doc_id"), nothing.cast("boolean").alias("first")).unionByName(known.select("shard", nothing.cast("long").alias("value"), "doc_id", "first"))
@@ -211,9 +218,9 @@ def _unpacked(data: bytes) -> np.ndarray:
     return np.repeat(first - np.cumsum(size) + size, size) + np.arange(size.sum())
 
 
-def _rows(doc_id: list, n_bytes: list, removed: list, spans: list, kept: list) -> pa.Table:
+def _rows(doc_id: list, n_bytes: list, removed: list, spans: list, kept: list, digest: list) -> pa.Table:
     span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-    return pa.table({"doc_id": pa.array(doc_id, pa.int64()), "n_bytes": pa.array(n_bytes, pa.int64()), "n_removed": pa.array(removed, pa.int64()), "spans": pa.array(spans, span), "kept": pa.array(kept, pa.binary())})
+    return pa.table({"doc_id": pa.array(doc_id, pa.int64()), "n_bytes": pa.array(n_bytes, pa.int64()), "n_removed": pa.array(removed, pa.int64()), "spans": pa.array(spans, span), "kept": pa.array(kept, pa.binary()), "digest": pa.array(digest, pa.binary())})
 
 
 def op1_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

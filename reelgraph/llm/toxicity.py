@@ -171,8 +171,10 @@ def learn_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 20_000, terms
     return machine.fit(doc, term, np.array([r["toxic"] for r in data], np.float64))
 
 
-def score_toxicity(docs: DataFrame, machine: Machine) -> DataFrame:
-    """All columns of docs, with score (0 to 1) last; text may be null."""
+def score_toxicity(docs: DataFrame, machine: Machine, into: str = "score") -> DataFrame:
+    """All columns of docs, with the score (0 to 1) last; a column that has its
+    name already is replaced."""
+    docs = docs.select([c for c in docs.columns if c != into])
     packed = docs.sparkSession.sparkContext.broadcast(machine)
     others = docs.columns
 
@@ -184,11 +186,11 @@ def score_toxicity(docs: DataFrame, machine: Machine) -> DataFrame:
             for lo, hi in slices(off):
                 doc, term = own.find(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
                 out.append(1 / (1 + np.exp(-np.clip(own.raw(doc, term, hi - lo), -30, 30))))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(np.concatenate(out) if out else np.zeros(0))], [*others, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(np.concatenate(out) if out else np.zeros(0))], [*others, into])
 
     # the scored text travels last, under a name that no column can have
     rows = docs.withColumn("\0text", F.coalesce(F.col("text").cast("string"), F.lit("")))
-    return rows.mapInArrow(score, T.StructType([*docs.schema.fields, T.StructField("score", T.DoubleType())]))
+    return rows.mapInArrow(score, T.StructType([*docs.schema.fields, T.StructField(into, T.DoubleType())]))
 
 
 def op10_toxicity_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
