@@ -2,3 +2,5 @@
 
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
+
+from . import media, control, surround  # noqa: E402,F401,I001
