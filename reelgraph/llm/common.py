@@ -8,6 +8,7 @@ have equal minima, so no repeat is missed, and all else is left out early.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable
 
 import numpy as np
@@ -18,7 +19,7 @@ from pyspark.sql import types as T
 
 #: Stands for a null doc_id inside an operator; put back at its end.
 NULL_ID = -(2**63)
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 2 << 20
 
 
 def shard_count(docs: DataFrame, text: str = "text", size: int = SHARD_BYTES) -> int:
@@ -38,11 +39,12 @@ def restored(col: str = "doc_id"):
 
 
 def copies(docs: DataFrame) -> DataFrame:
-    """shard, doc_id, first (whether it is the first of its text) for each row
-    whose whole text occurs in more than one row. Only digests are shuffled."""
+    """shard, doc_id, sha (of the text), first (whether it is the first of its text)
+    for each row whose whole text occurs in more than one row. Only digests are
+    shuffled."""
     ids = docs.select("shard", "doc_id", F.sha2("text", 256).alias("sha"))
     many = ids.groupBy("sha").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")).filter("n > 1").drop("n")
-    return ids.join(many, "sha").select("shard", "doc_id", (F.col("doc_id") == F.col("first")).alias("first"))
+    return ids.join(many, "sha").select("shard", "doc_id", "sha", (F.col("doc_id") == F.col("first")).alias("first"))
 
 
 def beside(docs: DataFrame, right: DataFrame):
@@ -54,7 +56,7 @@ def beside(docs: DataFrame, right: DataFrame):
 class Shard:
     """A shard's documents in ascending doc_id, and what is known of their copies."""
 
-    def __init__(self, table: pa.Table, doc_copies: dict[int, bool]):
+    def __init__(self, table: pa.Table, doc_copies: dict[tuple[int, str], bool]):
         from .textnum import flatten
 
         order = np.lexsort((np.arange(table.num_rows), table["doc_id"].to_numpy()))
@@ -68,24 +70,21 @@ class Shard:
         self.bytes, self.offsets = flatten(table["text"])
         self.copied = np.zeros(len(order), bool)
         self.active = np.ones(len(order), bool)
-        seen: set[tuple[int, bytes]] = set()
-        for k in np.flatnonzero(np.isin(self.doc_id, np.fromiter(doc_copies, np.int64, len(doc_copies)))):
-            doc = int(self.doc_id[k])
-            mine = (doc, self.text(k))
-            self.copied[k] = True
-            self.active[k] = doc_copies[doc] and mine not in seen
-            seen.add(mine)
+        seen: set[tuple[int, str]] = set()
+        for k in np.flatnonzero(np.isin(self.doc_id, np.array([doc for doc, _ in doc_copies], np.int64))):
+            mine = (int(self.doc_id[k]), hashlib.sha256(self.text(k)).hexdigest())
+            if mine in doc_copies:
+                self.copied[k] = True
+                self.active[k] = doc_copies[mine] and mine not in seen
+                seen.add(mine)
 
     def text(self, k: int) -> bytes:
         return self.bytes[self.offsets[k] : self.offsets[k + 1]].tobytes()
 
 
-def copy_map(table: pa.Table) -> dict[int, bool]:
-    """doc_id -> whether it is the first of its copies."""
-    out: dict[int, bool] = {}
-    for doc, first in zip(table["doc_id"].to_pylist(), table["first"].to_pylist(), strict=True):
-        out[doc] = out.get(doc, False) or first
-    return out
+def copy_map(table: pa.Table) -> dict[tuple[int, str], bool]:
+    """(doc_id, digest) -> whether it is the first of its copies."""
+    return dict(zip(zip(table["doc_id"].to_pylist(), table["sha"].to_pylist(), strict=True), table["first"].to_pylist(), strict=True))
 
 
 MINIMA = T.StructType([T.StructField("value", T.LongType()), T.StructField("shard", T.IntegerType()), T.StructField("n", T.LongType())])

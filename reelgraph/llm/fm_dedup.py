@@ -150,9 +150,9 @@ def remove_earlier_passages(docs: DataFrame, length: int = 20, shards: int | Non
     def empty(**kinds: str) -> list:
         return [F.lit(None).cast(kind).alias(name) for name, kind in kinds.items()]
 
-    right = low.select("shard", "value", "n", *empty(doc_id="long", first="boolean")).unionByName(known.select("shard", *empty(value="long", n="long"), "doc_id", "first"))
+    right = low.select("shard", "value", "n", *empty(doc_id="long", sha="string", first="boolean")).unionByName(known.select("shard", *empty(value="long", n="long"), "doc_id", "sha", "first"))
     found = beside(base, right).applyInArrow(send, _STRETCH).groupBy("bucket").applyInArrow(search, _STRETCH)
-    reply = found.select("shard", "row", "start", "marks", *empty(doc_id="long", first="boolean")).unionByName(known.select("shard", *empty(row="int", start="long", marks="binary"), "doc_id", "first"))
+    reply = found.select("shard", "row", "start", "marks", *empty(doc_id="long", sha="string", first="boolean")).unionByName(known.select("shard", *empty(row="int", start="long", marks="binary"), "doc_id", "sha", "first"))
     return beside(base, reply).applyInArrow(finish, _RESULT).withColumn("doc_id", restored())
 
 

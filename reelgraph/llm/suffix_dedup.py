@@ -2,7 +2,7 @@
 
 Way through Spark:
 
-1. Documents are dealt by doc_id into shards of about 4 MB; that exchange of the
+1. Documents are dealt by doc_id into shards of about 2 MB; that exchange of the
    text is used by all three passes below. Whole-text copies are found by digest
    first, and only the first of them takes part further.
 2. Shards report the minima of their windows (:mod:`common`); windows whose
@@ -36,9 +36,10 @@ from .textnum import byte_sums, spans_hash, window_min
 
 #: Bytes of an inner fingerprint, of which each window has its smallest.
 GRAM = 64
+#: Shards for each bucket of fingerprints.
+SHARDS_PER_BUCKET = 8
 _FACTS = T.StructType([T.StructField("shard", T.IntegerType()), T.StructField("bucket", T.LongType()), T.StructField("payload", T.BinaryType()), T.StructField("starts", T.BinaryType())])
 _FACTS_ARROW = pa.schema([("shard", pa.int32()), ("bucket", pa.int64()), ("payload", pa.binary()), ("starts", pa.binary())])
-_REPLY = T.StructType([*_FACTS.fields, T.StructField("doc_id", T.LongType()), T.StructField("first", T.BooleanType())])
 _RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("digest", T.BinaryType())])
 
 
@@ -112,6 +113,8 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
     ``whole_characters``, kept leaves out what is left of a character cut in two.
     """
     n = shards or shard_count(docs)
+    buckets = -(-n // SHARDS_PER_BUCKET)
+    edges = np.array([b * 2**64 // buckets for b in range(buckets)], np.uint64)
     base = sharded(docs, n)
     known = copies(base)
     low = repeated_minima(base, known, lambda shard: _minima(shard, length))
@@ -127,15 +130,15 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
                 keys, place = _window_keys(shard, starts, length)
                 again = np.zeros(len(keys), bool)
                 again[place[_repeats_inside(shard, starts, length)]] = True
-                cut = np.searchsorted(keys, np.array([b * 2**64 // n for b in range(n)], np.uint64))
+                cut = np.searchsorted(keys, edges)
                 for bucket, (lo, hi) in enumerate(zip(cut, np.append(cut[1:], len(keys)), strict=True)):
                     if hi > lo:
                         out.append({"shard": me, "bucket": bucket, "payload": keys[lo:hi].tobytes(), "starts": None})
-                out.append({"shard": me, "bucket": n + me, "payload": np.packbits(again).tobytes(), "starts": _packed(starts)})
+                out.append({"shard": me, "bucket": buckets + me, "payload": np.packbits(again).tobytes(), "starts": _packed(starts)})
         return pa.Table.from_pylist(out, _FACTS_ARROW)
 
     def merge(group: pa.Table) -> pa.Table:
-        if group["bucket"][0].as_py() >= n:
+        if group["bucket"][0].as_py() >= buckets:
             return group
         sent = [np.frombuffer(x, np.uint64) for x in group["payload"].to_pylist()]
         keys, count = _merged(sent)
@@ -156,8 +159,7 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
             starts = _unpacked(facts[-1]["starts"])
             keys, place = _window_keys(shard, starts, length)
             hit = np.unpackbits(np.frombuffer(facts[-1]["payload"], np.uint8), count=len(keys)).astype(bool)
-            cut = np.searchsorted(keys, np.array([b * 2**64 // n for b in range(n)], np.uint64))
-            cut = np.append(cut, len(keys))
+            cut = np.append(np.searchsorted(keys, edges), len(keys))
             for fact in facts[:-1]:
                 lo, hi = cut[fact["bucket"]], cut[fact["bucket"] + 1]
                 hit[lo:hi] |= np.unpackbits(np.frombuffer(fact["payload"], np.uint8), count=hi - lo).astype(bool)
@@ -178,10 +180,11 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
         return _rows(shard.doc_id.tolist(), sizes, removed, spans, kept, digest)
 
     nothing = F.lit(None)
-    right = low.select("shard", "value", nothing.cast("long").alias("doc_id"), nothing.cast("boolean").alias("first")).unionByName(known.select("shard", nothing.cast("long").alias("value"), "doc_id", "first"))
+    no_copy = [nothing.cast("long").alias("doc_id"), nothing.cast("string").alias("sha"), nothing.cast("boolean").alias("first")]
+    right = low.select("shard", "value", *no_copy).unionByName(known.select("shard", nothing.cast("long").alias("value"), "doc_id", "sha", "first"))
     facts = beside(base, right).applyInArrow(build, _FACTS)
     merged = facts.groupBy("bucket").applyInArrow(merge, _FACTS)
-    reply = merged.select("*", nothing.cast("long").alias("doc_id"), nothing.cast("boolean").alias("first")).unionByName(known.select("shard", nothing.cast("long").alias("bucket"), nothing.cast("binary").alias("payload"), nothing.cast("binary").alias("starts"), "doc_id", "first"))
+    reply = merged.select("*", *no_copy).unionByName(known.select("shard", nothing.cast("long").alias("bucket"), nothing.cast("binary").alias("payload"), nothing.cast("binary").alias("starts"), "doc_id", "sha", "first"))
     return beside(base, reply).applyInArrow(finish, _RESULT).withColumn("doc_id", restored())
 
 

@@ -66,7 +66,7 @@ def flatten(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]
     return np.frombuffer(data, np.uint8)[off[0] : off[-1]], off - off[0]
 
 
-def slices(offsets: np.ndarray, most: int = 4 << 20) -> list[tuple[int, int]]:
+def slices(offsets: np.ndarray, most: int = 1 << 20) -> list[tuple[int, int]]:
     """Row ranges of at most ``most`` bytes; a longer text stands alone, whole."""
     out, lo, n = [], 0, len(offsets) - 1
     while lo < n:

@@ -1,7 +1,6 @@
 """The pipeline on small data, and the queries against their oracles."""
 
 import pytest
-from conftest import words  # noqa: F401
 from oracle import same
 
 import corpus_pipeline
