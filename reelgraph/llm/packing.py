@@ -8,7 +8,7 @@ last sequence of an input partition, or one out of segments, is padded.
 
 Work is local to an input partition: ids are made and placed in one pass, without
 a shuffle, and at most ``POOL`` pieces wait at a time. A sequence id holds the
-partition in its upper half, so ids are unique and a rerun gives the same.
+partition in its upper half, so ids are unique and a rerun gives the same. Pieces are handed on in batches of about ``POOL``.
 
 Loss-bearing tokens are a document's last ``loss_tokens`` ids where the table has
 that column (answers after prompts), else all.
@@ -109,14 +109,21 @@ def pack_documents(docs: DataFrame, tokenizer: str, tokens: int = 2048, segments
             offset = 0
             for doc, ids, a, z, bears in pieces:
                 part = ids[a:z]
-                row = (doc, a, z - a, zlib.crc32(part.astype("<u4").tobytes()), len(ids), sequence, offset, max(0, z - max(a, bears)), part.tolist() if with_ids else None)
+                row = (doc, a, z - a, zlib.crc32(part.astype("<u4").tobytes()), len(ids), sequence, offset, max(0, z - max(a, bears)), part)
                 for column, value in zip(out.values(), row, strict=True):
                     column.append(value)
                 offset += z - a
             sequence += 1
 
         def drained():
-            arrays = [pa.array(v, pa.list_(pa.int64()) if k == "ids" else pa.int64()) for k, v in out.items()]
+            ids = out.pop("ids")
+            arrays = [pa.array(v, pa.int64()) for v in out.values()]
+            if with_ids:
+                ends = np.cumsum([0, *map(len, ids)])
+                arrays.append(pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(ids).astype(np.int64))))
+            else:
+                arrays.append(pa.nulls(len(ids), pa.list_(pa.int64())))
+            out["ids"] = ids
             for v in out.values():
                 v.clear()
             return pa.RecordBatch.from_arrays(arrays, list(out))
@@ -135,6 +142,8 @@ def pack_documents(docs: DataFrame, tokenizer: str, tokens: int = 2048, segments
                 if len(packer.pieces) >= POOL:
                     while len(packer.pieces) > POOL // 2:
                         place(packer.fill())
+                if len(out["doc_id"]) >= POOL:
+                    yield drained()
             if out["doc_id"]:
                 yield drained()
         while packer.pieces:

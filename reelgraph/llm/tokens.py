@@ -17,7 +17,7 @@ import pyarrow as pa
 from .textnum import LOWER, SPACE, byte_sums, flatten, slices, spans_hash, words
 
 #: Units a worker remembers before it starts afresh.
-MOST_UNITS = 1_500_000
+MOST_UNITS = 400_000
 #: 0 white space, 1 letters (also both bytes of a Latin letter), 2 digits, 3 other signs.
 _CLASS = np.full(256, 3, np.int8)
 _CLASS[SPACE] = 0
