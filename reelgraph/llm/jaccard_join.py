@@ -49,8 +49,10 @@ STAR = 48
 FANOUT = 8
 #: Nodes of a block in one task; larger blocks are dealt in pairs of parts.
 PART = 4096
-#: Candidate documents whose ids may be broadcast (8 bytes each).
+#: Ids (8 bytes each) that a broadcast of candidate documents may hold.
 BROADCAST_IDS = 2_000_000
+#: Pairs that one unit verifies, about.
+UNIT_PAIRS = 1024
 
 _SKETCH = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n", T.LongType()), T.StructField("node", T.LongType()), T.StructField("first", T.ArrayType(T.LongType())), T.StructField("bits", T.BinaryType())])
 
@@ -77,6 +79,11 @@ def shingle_sets(b: np.ndarray, off: np.ndarray, size: int):
     return [hashes[at[k] : at[k + 1]] for k in range(n_docs)]
 
 
+def node_of(tokens: np.ndarray) -> int:
+    """A set's identity."""
+    return int.from_bytes(hashlib.blake2b(tokens.tobytes(), digest_size=8).digest(), "little", signed=True)
+
+
 def first_tokens(tokens: np.ndarray, percent: int, late: np.ndarray) -> np.ndarray:
     """As many tokens, first in the common order, as a linked set must share one of."""
     n = len(tokens) - -(-percent * len(tokens) // 100) + 1
@@ -90,9 +97,9 @@ def first_tokens(tokens: np.ndarray, percent: int, late: np.ndarray) -> np.ndarr
     return tokens[:n]
 
 
-def bitmap(tokens: np.ndarray) -> bytes:
-    """One bit for each token, twice to four times as many places as tokens."""
-    n = max(64, 1 << int(2 * len(tokens) - 1).bit_length())
+def bitmap(tokens: np.ndarray, times: int = 1) -> bytes:
+    """One bit for each token; places: ``times`` the tokens, up to twice that."""
+    n = max(64, 1 << int(times * len(tokens) - 1).bit_length())
     bits = np.zeros(n, bool)
     bits[(tokens & U(n - 1)).astype(np.int64)] = True
     return np.packbits(bits, bitorder="little").tobytes()
@@ -167,7 +174,7 @@ def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFra
             for lo, hi in slices(off):
                 for tokens in shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size):
                     n.append(len(tokens))
-                    node.append(int.from_bytes(hashlib.blake2b(tokens.tobytes(), digest_size=8).digest(), "little", signed=True) if len(tokens) else None)
+                    node.append(node_of(tokens) if len(tokens) else None)
                     first.append(first_tokens(tokens, percent, own).view(np.int64))
                     bits.append(bitmap(tokens) if len(tokens) else None)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(first, pa.list_(pa.int64())), pa.array(bits, pa.binary())], ["doc_id", "n", "node", "first", "bits"])
@@ -202,8 +209,8 @@ def _blocks(nodes: DataFrame) -> DataFrame:
 
 
 def _candidates(blocks: DataFrame, percent: int, hubs: bool) -> DataFrame:
-    """a, b: pairs whose bound reaches the threshold. Columns of blocks: block,
-    part (or null), k, node, n, bits, label."""
+    """a, b, block: pairs whose bound reaches the threshold, once, with one of
+    their blocks. Columns of blocks: deal, block, node, n, bits, label."""
 
     def work(group: pa.Table) -> pa.Table:
         block, node = group["block"].to_numpy(), group["node"].to_numpy()
@@ -212,7 +219,7 @@ def _candidates(blocks: DataFrame, percent: int, hubs: bool) -> DataFrame:
         n, maps = group["n"].to_numpy()[order], group["bits"].take(pa.array(order)).to_pylist()
         label = group["label"].to_numpy()[order]
         cut = np.flatnonzero(np.concatenate(([True], block[1:] != block[:-1], [True])))
-        left, right = [], []
+        left, right, where = [], [], []
         for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
             if hi - lo < 2 or not (label[lo:hi] != label[lo]).any():
                 continue
@@ -225,47 +232,100 @@ def _candidates(blocks: DataFrame, percent: int, hubs: bool) -> DataFrame:
                     x, y = tree._kept(0, x, y, percent)
                     left.append(node[lo + tree.order[x]])
                     right.append(node[lo + tree.order[y]])
+                    where.append(np.full(len(x), block[lo]))
             else:
                 x, y = tree.pairs(percent, label[lo:hi])
                 left.append(node[lo + x])
                 right.append(node[lo + y])
+                where.append(np.full(len(x), block[lo]))
         z = np.zeros(0, np.int64)
-        x, y = (np.concatenate(left), np.concatenate(right)) if left else (z, z)
-        both = np.unique(np.stack((np.minimum(x, y), np.maximum(x, y))), axis=1) if len(x) else np.zeros((2, 0), np.int64)
-        return pa.table({"a": both[0], "b": both[1]})
+        x, y, at = (np.concatenate(part) if part else z for part in (left, right, where))
+        a, b = np.minimum(x, y), np.maximum(x, y)
+        order = np.lexsort((at, b, a))
+        a, b, at = a[order], b[order], at[order]
+        new = np.ones(len(a), bool)
+        new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+        return pa.table({"a": a[new], "b": b[new], "block": at[new]})
+
+    return blocks.groupBy("deal").applyInArrow(work, "a long, b long, block long").groupBy("a", "b").agg(F.min("block").alias("block"))
+
 
-    return blocks.groupBy("deal").applyInArrow(work, "a long, b long").distinct()
+def _fine(members: DataFrame, docs: DataFrame, nodes: DataFrame, size: int) -> DataFrame:
+    """node, n, bits for the given nodes, with bitmaps eight times as wide: in a
+    large block nearly all pairs are near, and only fine bitmaps tell them apart."""
+    wanted = staged(nodes.select("node", "doc_id", "n").join(members.select("node").distinct(), "node"), "wanted")
+    some = docs.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_IDS // 3 else wanted, "doc_id").select("text", "node", "n")
+
+    def sketch(batches):
+        for batch in batches:
+            b, off = flatten(batch.column(0))
+            node = batch.column(1).to_pylist()
+            for lo, hi in slices(off):
+                found = shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size)
+                mine = [k for k in range(hi - lo) if node_of(found[k]) == node[lo + k]]
+                yield pa.RecordBatch.from_arrays([pa.array([node[lo + k] for k in mine], pa.int64()), pa.array([len(found[k]) for k in mine], pa.int64()), pa.array([bitmap(found[k], 8) for k in mine], pa.binary())], ["node", "n", "bits"])
+
+    # rows that repeat give a node twice
+    return some.mapInArrow(sketch, "node long, n long, bits binary").dropDuplicates(["node"])
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
-    """The pairs that link, tested on their sets."""
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    wanted = staged(nodes.select("node", "doc_id").join(ends, "node"), "wanted")
-    ids = wanted.select("doc_id").distinct()
-    some = docs.join(F.broadcast(ids) if wanted.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi")
+    """The pairs that link: first those whose bound by finer bitmaps (a tenth of a
+    set's bytes) reaches the threshold, then those of them whose sets do."""
+    finer = staged(_tested(pairs, docs, nodes, size, percent, False), "finer")
+    return _tested(finer, docs, nodes, size, percent, True).select("a", "b")
+
+
+def _tested(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int, exact: bool) -> DataFrame:
+    """a, b, block of the pairs that pass, tested on whole sets or on bitmaps.
+
+    A set travels once to each unit that tests it. A unit is a block's pairs; the
+    pairs of a block with very many are dealt out by both ends."""
+    counts = pairs.groupBy("block").agg(F.count("*").alias("k"))
+    chunks = F.ceil(F.sqrt(F.col("k") / UNIT_PAIRS))
+    dealt = pairs.join(counts, "block").select("a", "b", "block", F.xxhash64("block", F.pmod(F.xxhash64("a"), chunks), F.pmod(F.xxhash64("b"), chunks)).alias("unit"))
+    ends = dealt.select("unit", F.explode(F.array("a", "b")).alias("node")).distinct()
+    wanted = staged(nodes.select("node", "doc_id").join(ends, "node").groupBy("doc_id", "node").agg(F.collect_set("unit").alias("units")), "wanted")
+    some = docs.join(F.broadcast(wanted) if (wanted.select(F.sum(F.size("units") + 2)).first()[0] or 0) <= BROADCAST_IDS else wanted, "doc_id")
 
     def sets(batches):
         for batch in batches:
-            b, off = flatten(batch.column(1))
+            b, off = flatten(batch.column(0))
+            wanted_here, units = batch.column(1).to_pylist(), batch.column(2).to_pylist()
             for lo, hi in slices(off):
-                found = [x.tobytes() for x in shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size)]
-                keys = [int.from_bytes(hashlib.blake2b(x, digest_size=8).digest(), "little", signed=True) for x in found]
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(found, pa.binary())], ["node", "tokens"])
+                node, tokens, unit = [], [], []
+                for k, x in enumerate(shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size), lo):
+                    # rows of one doc_id may hold other sets too
+                    if node_of(x) == wanted_here[k]:
+                        unit += units[k]
+                        node += [wanted_here[k]] * len(units[k])
+                        tokens += [x.tobytes() if exact else len(x).to_bytes(8, "little") + bitmap(x, 4)] * len(units[k])
+                yield pa.RecordBatch.from_arrays([pa.array(unit, pa.int64()), pa.array(node, pa.int64()), pa.array(tokens, pa.binary())], ["unit", "node", "tokens"])
+
+    members = some.select("text", "node", "units").mapInArrow(sets, "unit long, node long, tokens binary")
+
+    def test(left: pa.Table, right: pa.Table) -> pa.Table:
+        have = {n: np.frombuffer(t, np.uint64) for n, t in zip(right["node"].to_pylist(), right["tokens"].to_pylist(), strict=True)}
+        ok = []
+        for x, y in zip(left["a"].to_pylist(), left["b"].to_pylist(), strict=True):
+            x, y = have[x], have[y]
+            if exact:
+                at = np.minimum(np.searchsorted(y, x), len(y) - 1)
+                n, common = len(x) + len(y), int((y[at] == x).sum())
+            else:
+                n, common = int(x[0] + y[0]), _most_common(x, y)
+            ok.append(100 * common >= percent * (n - common))
+        return left.select(["a", "b", "block"]).filter(pa.array(ok, pa.bool_()))
 
-    # rows of one doc_id may hold other sets too; the join on node leaves them out
-    members = staged(some.mapInArrow(sets, "node long, tokens binary").join(ends, "node", "left_semi").dropDuplicates(["node"]), "sets")
+    return dealt.groupBy("unit").cogroup(members.groupBy("unit")).applyInArrow(test, "a long, b long, block long")
 
-    def test(batches):
-        for batch in batches:
-            ok = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                common = len(np.intersect1d(x, y, assume_unique=True))
-                ok.append(100 * common >= percent * (len(x) + len(y) - common))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(ok, pa.bool_())], ["a", "b", "ok"])
 
-    both = pairs.join(members.select(F.col("node").alias("a"), F.col("tokens").alias("x")), "a").join(members.select(F.col("node").alias("b"), F.col("tokens").alias("y")), "b")
-    return both.select("a", "b", "x", "y").mapInArrow(test, "a long, b long, ok boolean").filter("ok").select("a", "b")
+def _most_common(x: np.ndarray, y: np.ndarray) -> int:
+    """The most tokens that two sets can share, by size and bitmap of each."""
+    width = min(len(x), len(y)) - 1
+    a, b = (np.bitwise_or.reduce(v[1:].reshape(-1, width), axis=0) for v in (x, y))
+    both = int(np.bitwise_count(a & b).sum())
+    return both + min(int(v[0]) - int(np.bitwise_count(m).sum()) for v, m in ((x, a), (y, b)))
 
 
 def near_documents(docs: DataFrame, percent: int = 90, size: int = 3) -> DataFrame:
@@ -273,23 +333,25 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3) -> DataFra
     by links; its own where the set is empty) for each row of docs."""
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     sketches = staged(_sets(rows, size, percent, _late_tokens(rows, size, percent)), "sketches")
-    least = sketches.filter("node is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
-    nodes = sketches.join(least, ["node", "doc_id"]).dropDuplicates(["node"])
-    blocks = staged(_blocks(nodes).join(nodes.select("node", "n", "bits"), "node"), "blocks")
+    whole = F.struct("doc_id", "n", "first", "bits")
+    nodes = staged(sketches.filter("node is not null").groupBy("node").agg(F.min_by(whole, "doc_id").alias("w")).select("node", "w.*"), "nodes")
+    slim = nodes.select("node", "n", "bits")
+    blocks = staged(_blocks(nodes), "blocks")
     deals = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    own = F.col("node").alias("label")
     deal = F.pmod(F.xxhash64("block"), F.lit(deals)).alias("deal")
-    first = staged(_candidates(blocks.select("block", deal, "node", "n", "bits", own), percent, True), "pairs")
+    first = staged(_candidates(blocks.join(slim, "node").select("block", deal, "node", "n", "bits", F.col("node").alias("label")), percent, True), "pairs")
     links = staged(_verified(first, rows, nodes, size, percent), "links")
-    found = staged(components(links), "labels")
+    found = components(links)
     large = blocks.filter(F.col("k") > STAR)
-    if large.take(1):
-        labelled = large.join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
-        mixed = labelled.groupBy("block").agg((F.min("label") != F.max("label")).alias("mixed")).filter("mixed").select("block")
-        rest = labelled.join(mixed, "block")
-        second = _candidates(_dealt(rest), percent, False).join(first, ["a", "b"], "left_anti")
+    labelled = large.join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    mixed = labelled.groupBy("block").agg((F.min("label") != F.max("label")).alias("mixed")).filter("mixed").select("block")
+    if mixed.take(1):
+        rest = staged(labelled.join(mixed, "block"), "rest")
+        rest = rest.join(_fine(rest, rows, nodes, size), "node")
+        second = _candidates(_dealt(rest), percent, False).join(first.select("a", "b"), ["a", "b"], "left_anti")
         more = staged(_verified(staged(second, "pairs"), rows, nodes, size, percent), "links")
-        found = staged(components(links.unionByName(more)), "labels")
+        if more.take(1):
+            found = components(links.unionByName(more))
     groups = sketches.filter("node is not null").select("node", "doc_id").join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
     smallest = groups.groupBy("label").agg(F.min("doc_id").alias("component_id"))
     by_node = sketches.filter("node is not null").select("node").distinct().join(found, "node", "left").withColumn("label", F.coalesce("label", "node")).join(smallest, "label").select("node", "component_id")
