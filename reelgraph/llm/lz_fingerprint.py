@@ -28,6 +28,8 @@ from .common import NULL_ID, beside, restored, shard_count
 from .textnum import U, mix, powers
 
 SIZE = 64
+#: Ranges whose first ids may be broadcast.
+MOST_RANGES = 1 << 20
 _BASE = 0xA24BAED4963EE407
 
 
@@ -76,16 +78,23 @@ def _hashes(text: str, starts: list[int], end: int) -> np.ndarray:
 
 
 def signature(hashes: np.ndarray) -> np.ndarray:
-    return np.unique(hashes if len(hashes) <= 2 * SIZE else np.partition(hashes, 2 * SIZE)[: 2 * SIZE])[:SIZE]
+    some = np.sort(hashes if len(hashes) <= 2 * SIZE else np.partition(hashes, 2 * SIZE)[: 2 * SIZE])
+    new = np.ones(len(some), bool)
+    new[1:] = some[1:] != some[:-1]
+    if new.sum() < SIZE < 2 * SIZE < len(hashes):
+        return np.unique(hashes)[:SIZE]
+    return some[new][:SIZE]
 
 
 def likeness(a: np.ndarray, b: np.ndarray) -> float:
     """Share of the smallest hashes of both that stand in both."""
     if not len(a) or not len(b):
         return float(len(a) == len(b))
-    both = np.union1d(a, b)
-    both = both[:SIZE] if max(len(a), len(b)) == SIZE else both
-    return float(np.isin(both, np.intersect1d(a, b)).mean())
+    x, y = set(a.tolist()), set(b.tolist())
+    both = sorted(x | y)
+    if max(len(x), len(y)) == SIZE:
+        both = both[:SIZE]
+    return len((x & y).intersection(both)) / len(both)
 
 
 def as_text(sig: np.ndarray) -> str:
@@ -145,7 +154,7 @@ def place_among(value: Column, splits: list[int]) -> Column:
 def edited_documents(docs: DataFrame) -> DataFrame:
     """Fingerprints of each text, of its edited text, and their likenesses.
 
-    Documents go, in order of doc_id, into ranges of about 4 MB; a range also
+    Documents go, in order of doc_id, into ranges of about 2 MB; a range also
     gets the first document of the next one (of the first one, after the last).
     The driver holds one number for each range.
     """
@@ -156,7 +165,8 @@ def edited_documents(docs: DataFrame) -> DataFrame:
     firsts = sorted((r["shard"], r["doc_id"]) for r in dealt.groupBy("shard").agg(F.min("doc_id").alias("doc_id")).collect())
     after = [(here[0], there[1]) for here, there in zip(firsts, firsts[1:] + firsts[:1], strict=True)]
     wanted = docs.sparkSession.createDataFrame(after, "shard int, doc_id long")
-    heads = rows.join(wanted, "doc_id").groupBy("shard").agg(F.min("text").alias("text"))
+    # one row of two numbers for each range: broadcast while they are few
+    heads = rows.join(F.broadcast(wanted) if len(after) <= MOST_RANGES else wanted, "doc_id").groupBy("shard").agg(F.min("text").alias("text"))
 
     def each(left: pa.Table, right: pa.Table) -> pa.Table:
         ids, texts = left["doc_id"].to_pylist(), left["text"].to_pylist()
