@@ -13,7 +13,9 @@ the one that the corpus holds least often. Steps:
    (length bound); the window is then verified word by word over its whole length.
 
 The item side is held by each task only while it is within ``broadcast_bytes``,
-which is measured; beyond that both steps are the same joins, shuffled by shingle.
+which is measured; beyond that blocks of items, each within it, are searched for one after another
+and merged by row, known by doc_id and text digest, with the count of equal rows:
+the results are the same.
 
 Edge cases: null text has no words; an item without words has no window; items
 with equal windows are all reported; ties of rarity go to the earliest place;
@@ -36,7 +38,7 @@ from ..runtime import prepare, table
 from .textnum import LOWER, NOT_ALNUM, byte_sums, flatten, runs_hash, slices, spans_hash, starts_within, words
 
 SHINGLE = 3
-_RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_words", T.LongType()), T.StructField("n_hit", T.LongType()), T.StructField("items", T.ArrayType(T.StringType())), T.StructField("hits", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())])))])
+_RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("digest", T.BinaryType()), T.StructField("n_words", T.LongType()), T.StructField("n_hit", T.LongType()), T.StructField("items", T.ArrayType(T.StringType())), T.StructField("hits", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())])))])
 
 
 def _word_keys(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -138,7 +140,7 @@ def _counts(docs: DataFrame, wanted: np.ndarray) -> dict[int, int]:
 
 
 def find_benchmark_passages(docs: DataFrame, items: DataFrame, window: int = 13, broadcast_bytes: int = 64 << 20) -> DataFrame:
-    """doc_id, n_words, n_hit, items (ids of items with occurring windows, sorted
+    """doc_id, digest (of the text, null as ''), n_words, n_hit, items (ids of items with occurring windows, sorted
     as strings), hits (runs of hit words) for each row of docs."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     items = items.select(F.col("item_id").cast("string").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).filter("item_id is not null")
@@ -160,17 +162,19 @@ def _blocks(docs: DataFrame, items: DataFrame, window: int, most: int, size: int
     """A benchmark beyond the bound: blocks of items, each within it, against all
     documents; what the blocks find is merged for each document."""
     n = -(-size // most)
-    docs = docs.withColumn("row", F.struct(F.col("doc_id"), F.sha2("text", 256).alias("sha")))
     found = None
     for block in range(n):
         rows = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == block).collect()
-        part = _scan(docs.select("doc_id", "text"), _index(docs, [r["item_id"] for r in rows], [r["text"] for r in rows], window))
+        part = _scan(docs, _index(docs, [r["item_id"] for r in rows], [r["text"] for r in rows], window))
         found = part if found is None else found.unionByName(part)
-    spread = found.groupBy("doc_id", "n_words").agg(F.flatten(F.collect_list("items")).alias("items"), F.flatten(F.collect_list("hits")).alias("hits"))
-    hit = F.transform("hits", lambda h: F.sequence(h["start"], h["end"] - 1))
-    places = F.array_distinct(F.flatten(hit))
-    one = F.transform(F.array_sort(places), lambda p: F.struct(p.alias("start"), (p + 1).alias("end")))
-    return spread.select("doc_id", "n_words", F.size(places).cast("long").alias("n_hit"), F.array_sort(F.array_distinct("items")).alias("items"), one.alias("hits"))
+    # every block gives every row once; equal rows have equal finds, so sets of them do
+    rows = found.groupBy("doc_id", "digest", "n_words").agg(F.count("*").alias("seen"), F.flatten(F.collect_set("items")).alias("items"), F.flatten(F.collect_set("hits")).alias("hits"))
+    places = F.array_distinct(F.flatten(F.transform("hits", lambda h: F.sequence(h["start"], h["end"] - 1))))
+    rows = rows.withColumn("places", places).withColumn("after", F.transform("places", lambda p: p + 1))
+    first, end = F.array_sort(F.array_except("places", "after")), F.array_sort(F.array_except("after", "places"))
+    runs = F.zip_with(first, end, lambda a, b: F.struct(a.alias("start"), b.alias("end")))
+    copies = rows.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), (F.col("seen") / n).cast("long"))))
+    return copies.select("doc_id", "digest", "n_words", F.size("places").cast("long").alias("n_hit"), F.array_sort(F.array_distinct("items")).alias("items"), runs.alias("hits"))
 
 
 def _scan(docs: DataFrame, index: Index) -> DataFrame:
@@ -200,9 +204,9 @@ def _scan(docs: DataFrame, index: Index) -> DataFrame:
                     spans[d] = [{"start": int(x), "end": int(y)} for x, y in zip(np.flatnonzero(at == 1), np.flatnonzero(at == -1), strict=True)]
                 items += [sorted(x) for x in mine]
                 hits += spans
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array(hits, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))], ["doc_id", "n_words", "n_hit", "items", "hits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(n_words, pa.int64()), pa.array(n_hit, pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array(hits, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))], ["doc_id", "digest", "n_words", "n_hit", "items", "hits"])
 
-    return docs.select("doc_id", "text").mapInArrow(scan, _RESULT)
+    return docs.select("doc_id", "text", F.unhex(F.sha2("text", 256)).alias("digest")).mapInArrow(scan, _RESULT)
 
 
 def contaminated() -> F.Column:

@@ -310,6 +310,17 @@ def test_benchmark_passages(spark, make, rows, bound):
         assert {(r.doc_id, r.n_words, r.n_hit, tuple(r.items)) for r in got} >= {x for x in want if x[0] not in (15, 16, None)}
 
 
+def test_benchmark_blocks_keep_every_row(spark, make, rows):
+    word = rows[0][1].split()
+    items = spark.createDataFrame([("a", " ".join(word[5:25])), ("b", " ".join(word[20:38])), ("c", word[39])], "item_id string, text string")
+    same = [(None, " ".join(word[:30])), (None, " ".join(f"clean{k}" for k in range(30))), (None, " ".join(word[10:])), (4, "x " + word[39]), (4, "x y")]
+    docs = make([*rows, *same, *same[:2], same[3]])
+    whole, blocks = (
+        bag((r.doc_id, r.n_words, r.n_hit, tuple(r.items), tuple(r.hits)) for r in dc.find_benchmark_passages(docs, items, broadcast_bytes=bound).collect()) for bound in (1 << 20, 2000)
+    )
+    assert sum(whole.values()) == len(rows) + 8 and blocks == whole
+
+
 # ---- 9, 10 -------------------------------------------------------------------
 
 
