@@ -62,11 +62,13 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Leaves out documents of which benchmark passages cover a twentieth or more."""
+    """Leaves out documents of which benchmark passages cover a twentieth or more.
+
+    Rows that share a doc_id, or have none, are judged each by its own text."""
     prepare(spark)
     found = find_benchmark_passages(docs, table(spark, sf_dir, "benchmark"))
-    bad = found.filter(contaminated()).select(F.col("doc_id").alias("__bad_id")).distinct()
-    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__bad_id")), "left_anti").select(docs.columns)
+    bad = found.filter(contaminated()).select(F.col("doc_id").alias("__bad_id"), F.lower(F.hex("digest")).alias("__digest")).distinct()
+    return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__bad_id")) & (F.sha2(F.col("text"), 256) == F.col("__digest")), "left_anti").select(docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

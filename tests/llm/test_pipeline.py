@@ -32,6 +32,13 @@ def test_stages_pass_awkward_rows(spark, sf, make, rows):
         assert stage(spark, empty, sf).count() == 0
 
 
+def test_decontamination_judges_rows_by_text(spark, sf, make):
+    item = spark.read.parquet(f"{sf}/benchmark.parquet").filter("size(split(text, ' ')) >= 20").first().text
+    clean = [(None, "plain words of no benchmark"), (None, None), (7, "others, of none either"), (8, "")]
+    docs = make([*clean, clean[0], (None, item), (7, item), (7, item)])
+    assert sorted(map(str, ((r.doc_id, r.text) for r in corpus_pipeline.decontaminated(spark, docs, sf).collect()))) == sorted(map(str, [*clean, clean[0]]))
+
+
 def test_run(spark, sf):
     pieces = corpus_pipeline.run(spark, sf)
     assert pieces.selectExpr("max(offset + length)").first()[0] <= 2048
