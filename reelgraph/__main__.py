@@ -24,7 +24,7 @@ def main(args: list[str] | None = None) -> None:
     if a.what == "query":
         from . import queries
 
-        queries.QUERIES[a.name](spark, a.data).show(50, False)
+        (queries.QUERIES | queries.WHOLE)[a.name](spark, a.data).show(50, False)
         return
     from .plans import spec as sp
     from .plans import stages  # noqa: F401  registers the built-in stages

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -14,12 +16,15 @@ from ..plans import spec as sp
 from ..plans import stages as st
 from ..runtime import prepare, table
 from ..sources import clips as cl
-from . import ORACLE_SQL, QUERIES
+from . import ORACLE_SQL, QUERIES, WHOLE, WHOLE_SQL
 from .sql import CUTS, EVENTS, FACES, LONG, LUMA, TARGET, TURNS, apart, bits, cosine
 
 
-def query(sql: str | None):
+def query(sql: str | None, whole: str | None = None):
     def register(f):
+        if whole:
+            WHOLE[f"{f.__name__}_whole"] = partial(f, whole=True)
+            WHOLE_SQL[f"{f.__name__}_whole"] = whole
         QUERIES[f.__name__] = f
         if sql:
             ORACLE_SQL[f.__name__] = sql
@@ -84,12 +89,15 @@ def q_multicast(spark, d):
     return dl.multicast(cl.clip_events(spark, d).select("work_ms"), ["encode", "preview"]).groupBy("consumer").agg(F.count("*").alias("n"), F.sum("work_ms").alias("work_ms"))
 
 
-@query(f"WITH {FACES} SELECT pts // 24 AS chunk_id, count(*) AS n, sum(list_sum(px))::BIGINT AS total FROM faces WHERE identity % 2 = 0 GROUP BY 1")
-def q_ref_roundtrip(spark, d):
+_ROUNDTRIP = f"WITH {FACES} SELECT pts // 24 AS chunk_id, count(*) AS n, sum(list_sum(px))::BIGINT AS total FROM faces %sGROUP BY 1"
+
+
+@query(_ROUNDTRIP.replace("%s", "WHERE identity % 2 = 0 "), whole=_ROUNDTRIP.replace("%s", ""))
+def q_ref_roundtrip(spark, d, whole=False):
     from ..operators.store import get, put
 
     refs = put(cl.chunked(faces(spark, d), 24).select("video_id", "chunk_id", "pts", "identity", "px"), 24)
-    some = get(refs.filter(F.pmod("identity", F.lit(2)) == 0))
+    some = get(refs if whole else refs.filter(F.pmod("identity", F.lit(2)) == 0))
     return some.groupBy("chunk_id").agg(F.count("*").alias("n"), F.sum(grid_sum(F.col("px"))).alias("total"))
 
 

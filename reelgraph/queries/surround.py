@@ -27,12 +27,14 @@ def q_frames_range(spark, d):
     return cl.clip_events(spark, d).filter(F.col("pts").between(10, 19)).select("video_id", "pts", "event_type", "k")
 
 
-@query(f"WITH {CUTS} SELECT scene_id, pts FROM scenes WHERE pts % 3 = 0")
-def q_scene_range_join(spark, d):
+@query(f"WITH {CUTS} SELECT scene_id, pts FROM scenes WHERE pts % 3 = 0", whole=f"WITH {CUTS} SELECT scene_id, pts FROM scenes")
+def q_scene_range_join(spark, d, whole=False):
     """Frames inside scene intervals: both sides are dealt into cells of 24 pts."""
     scenes = _scenes(spark, d).groupBy("video_id", "scene_id").agg(F.min("pts").alias("first"), F.max("pts").alias("last"))
     cells = scenes.withColumn("cell", F.explode(F.sequence(div(F.col("first"), 24), div(F.col("last"), 24))))
-    frames = faces(spark, d).filter(F.pmod("pts", F.lit(3)) == 0).select("video_id", "pts", div(F.col("pts"), 24).alias("cell"))
+    frames = faces(spark, d).select("video_id", "pts", div(F.col("pts"), 24).alias("cell"))
+    if not whole:
+        frames = frames.filter(F.pmod("pts", F.lit(3)) == 0)
     return frames.join(cells, ["video_id", "cell"]).filter(F.col("pts").between(F.col("first"), F.col("last"))).select("scene_id", "pts")
 
 

@@ -14,3 +14,11 @@ def test_query(spark, sf, name):
 
 def test_names_are_those_of_the_plan():
     assert len(q.QUERIES) == 116
+
+
+@pytest.mark.parametrize("name", ["q_scene_range_join", "q_ref_roundtrip"])
+def test_every_frame_is_taken(spark, sf, name):
+    whole = q.WHOLE[f"{name}_whole"](spark, sf)
+    same(whole, q.WHOLE_SQL[f"{name}_whole"], sf)
+    frames = whole.count() if name == "q_scene_range_join" else whole.agg({"n": "sum"}).first()[0]
+    assert frames == spark.read.parquet(f"{sf}/embeddings.parquet").count()
