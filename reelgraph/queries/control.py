@@ -135,34 +135,54 @@ UNION ALL SELECT n.wave, n.longest, p.end_ms + p.sleep_ms, p.end_ms + p.sleep_ms
  (90 * greatest(0, first_work + (n.wave + 1) * {PACED * CHUNK_MS} - (p.end_ms + p.sleep_ms + 2 * n.longest)) // 100)::BIGINT FROM paced p JOIN pw n ON n.wave = p.wave + 1, f0)"""
 
 
-def _paced(spark, d) -> DataFrame:
-    chunks = _long(spark, d, most=HOUR)
+def _all(sql: str) -> str:
+    """The SQL of a query over the first HOUR chunks, over all of them."""
+    assert f" WHERE chunk_id < {HOUR}" in sql
+    return sql.replace(f" WHERE chunk_id < {HOUR}", "")
+
+
+def _paced(spark, d, most: int | None = HOUR) -> DataFrame:
+    chunks = _long(spark, d, most=most)
     waves = chunks.groupBy("video_id", div(F.col("i"), PACED).alias("wave")).agg(F.max("work_ms").alias("longest"))
     first = chunks.filter("i = 0").select("video_id", F.col("work_ms").alias("first_work"))
     return ct.pace(waves.join(F.broadcast(first), "video_id"), PACED, CHUNK_MS)
 
 
-@query(f"WITH RECURSIVE {_PACE} SELECT wave, start_ms, end_ms, sleep_ms FROM paced")
-def q_streaming_pace(spark, d):
-    return _paced(spark, d).select("wave", "start_ms", "end_ms", "sleep_ms")
+_PACING = f"WITH RECURSIVE {_PACE} SELECT wave, start_ms, end_ms, sleep_ms FROM paced"
+
+
+@query(_PACING, whole=_all(_PACING))
+def q_streaming_pace(spark, d, whole=False):
+    return _paced(spark, d, None if whole else HOUR).select("wave", "start_ms", "end_ms", "sleep_ms")
 
 
 _TRY = (20, 25, 30, 40, 60, 100)
 
 
-@query(f"""WITH {_HOURS}, tried AS (SELECT w, i, work_ms FROM hc, (VALUES {', '.join(f'({w}::BIGINT)' for w in _TRY)}) AS c(w)), {_waves('tried', 'w', 'w')},
-s AS (SELECT w, (SELECT work_ms FROM hc WHERE i = 0) + i * {CHUNK_MS} - finish_ms AS slack FROM ws) SELECT w AS workers, min(slack)::BIGINT AS worst_ms, min(slack) >= 0 AS feasible FROM s GROUP BY 1""")
-def q_min_workers(spark, d):
-    tried = _long(spark, d, most=HOUR).withColumn("w", F.explode(F.array(*[F.lit(w).cast("long") for w in _TRY])))
+_FEWEST = f"""WITH {_HOURS}, tried AS (SELECT w, i, work_ms FROM hc, (VALUES {', '.join(f'({w}::BIGINT)' for w in _TRY)}) AS c(w)), {_waves('tried', 'w', 'w')},
+s AS (SELECT w, (SELECT work_ms FROM hc WHERE i = 0) + i * {CHUNK_MS} - finish_ms AS slack FROM ws) SELECT w AS workers, min(slack)::BIGINT AS worst_ms, min(slack) >= 0 AS feasible FROM s GROUP BY 1"""
+
+
+@query(_FEWEST, whole=_all(_FEWEST))
+def q_min_workers(spark, d, whole=False):
+    tried = _long(spark, d, most=None if whole else HOUR).withColumn("w", F.explode(F.array(*[F.lit(w).cast("long") for w in _TRY])))
     slack = ct.deadline(ct.wave_schedule(tried, F.col("w"), ["w"]), ["w"], CHUNK_MS)
     return slack.groupBy(F.col("w").alias("workers")).agg(F.min("slack_ms").alias("worst_ms")).withColumn("feasible", F.col("worst_ms") >= 0)
 
 
-@query(f"""WITH RECURSIVE {_PACE}, gaps AS (SELECT wave, end_ms AS a, end_ms + sleep_ms AS z FROM paced WHERE sleep_ms > 0), other AS (SELECT wave AS o, start_ms AS s, end_ms AS e FROM paced WHERE false UNION ALL SELECT i, i * 5000, i * 5000 + 2000 FROM range(0, 720) AS r(i))
-SELECT wave, count(*) AS waves, sum(least(z, e) - greatest(a, s))::BIGINT AS used_ms FROM gaps JOIN other ON s < z AND e > a GROUP BY 1""")
-def q_coschedule(spark, d):
+_GAPS = f"""WITH RECURSIVE {_PACE}, gaps AS (SELECT wave, end_ms AS a, end_ms + sleep_ms AS z FROM paced WHERE sleep_ms > 0), other AS (SELECT wave AS o, start_ms AS s, end_ms AS e FROM paced WHERE false UNION ALL SELECT i, i * 5000, i * 5000 + 2000 FROM range(0, 720) AS r(i))
+SELECT wave, count(*) AS waves, sum(least(z, e) - greatest(a, s))::BIGINT AS used_ms FROM gaps JOIN other ON s < z AND e > a GROUP BY 1"""
+
+
+@query(_GAPS, whole=_all(_GAPS).replace("range(0, 720)", "range(0, (SELECT coalesce(max(z), 0) // 5000 + 1 FROM gaps))"))
+def q_coschedule(spark, d, whole=False):
     """A second pipeline with a wave of 2 s each 5 s, laid over the sleep gaps."""
-    gaps = _paced(spark, d).filter("sleep_ms > 0").select("wave", F.col("end_ms").alias("a"), (F.col("end_ms") + F.col("sleep_ms")).alias("z"))
+    gaps = _paced(spark, d, None if whole else HOUR).filter("sleep_ms > 0").select("wave", F.col("end_ms").alias("a"), (F.col("end_ms") + F.col("sleep_ms")).alias("z"))
+    if whole:  # as long as the gaps: each has its waves by arithmetic
+        k = F.explode(F.sequence(F.greatest(div(F.col("a") - 2000, 5000) + 1, F.lit(0)), div(F.col("z") - 1, 5000)))
+        some = gaps.filter(F.greatest(div(F.col("a") - 2000, 5000) + 1, F.lit(0)) <= div(F.col("z") - 1, 5000)).select("*", k.alias("k"))
+        used = F.least(F.col("z"), F.col("k") * 5000 + 2000) - F.greatest(F.col("a"), F.col("k") * 5000)
+        return some.groupBy("wave").agg(F.count("*").alias("waves"), F.sum(used).alias("used_ms"))
     other = spark.range(720).select((F.col("id") * 5000).alias("s"), (F.col("id") * 5000 + 2000).alias("e"))
     cell = 60_000  # both sides are dealt into minutes, so that the join is by equality
     cells = lambda lo, hi: F.explode(F.sequence(div(lo, cell), div(hi - 1, cell)))
@@ -272,44 +292,57 @@ _PLAT = LONG + f""", c50 AS (SELECT pts // 50 AS i, sum(work_ms)::BIGINT AS work
 runs AS (SELECT platform, workers, boot_ms, launch_us, rate, length, i, work_ms FROM c50, plat, (VALUES {', '.join(f'({n})' for n in _LENGTHS)}) AS l(length) WHERE i < length),
 {_waves('runs', 'workers', 'platform, length')}, done AS (SELECT platform, length, any_value(rate) AS rate, (any_value(boot_ms) + any_value(launch_us) * least(any_value(workers), length) // 1000 + max(finish_ms))::BIGINT AS completion_ms, sum(work_ms)::BIGINT AS billed_ms FROM ws GROUP BY 1, 2)"""
 
+_ALL_PLAT = _PLAT.replace(f"(VALUES {', '.join(f'({n})' for n in _LENGTHS)}) AS l(length) WHERE i < length", "(SELECT count(*) AS length FROM c50) AS l")
+
 
-def _platform_runs(spark, d) -> DataFrame:
+def _platform_runs(spark, d, whole: bool = False) -> DataFrame:
     chunks = _long(spark, d, 50).select("i", "work_ms")
-    plat = spark.createDataFrame(list(_PLATFORMS), "platform string, workers long, boot_ms long, launch_us long, rate long").crossJoin(spark.createDataFrame([(n,) for n in _LENGTHS], "length long"))
-    runs = chunks.crossJoin(F.broadcast(plat)).filter("i < length")
+    plat = spark.createDataFrame(list(_PLATFORMS), "platform string, workers long, boot_ms long, launch_us long, rate long")
+    plat = plat.crossJoin(chunks.agg(F.count("*").alias("length")) if whole else spark.createDataFrame([(n,) for n in _LENGTHS], "length long"))
+    runs = chunks.crossJoin(F.broadcast(plat))
+    runs = runs if whole else runs.filter("i < length")
     done = ct.wave_schedule(runs, F.col("workers"), ["platform", "length"]).groupBy("platform", "length", "workers", "boot_ms", "launch_us", "rate").agg(F.max("finish_ms").alias("finish_ms"), F.sum("work_ms").alias("billed_ms"))
     return done.withColumn("completion_ms", F.col("boot_ms") + div(F.col("launch_us") * F.least("workers", "length"), 1000) + F.col("finish_ms"))
 
 
-@query(f"WITH {_PLAT} SELECT platform, length::BIGINT AS length, completion_ms, billed_ms FROM done")
-def q_platforms(spark, d):
-    return _platform_runs(spark, d).select("platform", "length", "completion_ms", "billed_ms")
+_COMPARED = f"WITH {_PLAT} SELECT platform, length::BIGINT AS length, completion_ms, billed_ms FROM done"
+
+
+@query(_COMPARED, whole=_COMPARED.replace(_PLAT, _ALL_PLAT))
+def q_platforms(spark, d, whole=False):
+    return _platform_runs(spark, d, whole).select("platform", "length", "completion_ms", "billed_ms")
 
 
 _PLANS = _PACE + f""", {_waves('hc', 1000, name='wide')}, {_waves('hc', 20, name='few')}, plans AS (SELECT 'all' AS plan, i, finish_ms FROM wide UNION ALL SELECT 'few', i, finish_ms FROM few
 UNION ALL SELECT 'paced', i, start_ms + work_ms FROM hc JOIN paced ON wave = i // {PACED})"""
 
 
-def _plans(spark, d) -> DataFrame:
-    chunks = _long(spark, d, most=HOUR).select("video_id", "i", "work_ms")
-    paced = chunks.withColumn("wave", div(F.col("i"), PACED)).join(_paced(spark, d).select("wave", "start_ms"), "wave").select(F.lit("paced").alias("plan"), "i", (F.col("start_ms") + F.col("work_ms")).alias("finish_ms"))
+def _plans(spark, d, most: int | None = HOUR) -> DataFrame:
+    chunks = _long(spark, d, most=most).select("video_id", "i", "work_ms")
+    paced = chunks.withColumn("wave", div(F.col("i"), PACED)).join(_paced(spark, d, most).select("wave", "start_ms"), "wave").select(F.lit("paced").alias("plan"), "i", (F.col("start_ms") + F.col("work_ms")).alias("finish_ms"))
     waves = [ct.wave_schedule(chunks, w).select(F.lit(name).alias("plan"), "i", "finish_ms") for name, w in (("all", 1000), ("few", 20))]
     return waves[0].unionByName(waves[1]).unionByName(paced)
 
 
-@query(f"WITH RECURSIVE {_PLANS}, s AS (SELECT plan, i, (SELECT work_ms FROM hc WHERE i = 0) + i * {CHUNK_MS} - finish_ms AS slack FROM plans) SELECT plan, count(*) AS chunks, sum((slack < 0)::BIGINT)::BIGINT AS misses, min(slack)::BIGINT AS worst_ms FROM s GROUP BY 1")
-def q_streaming_deadline(spark, d):
-    slack = ct.deadline(_plans(spark, d), ["plan"], CHUNK_MS)
+_SLACK = f"WITH RECURSIVE {_PLANS}, s AS (SELECT plan, i, (SELECT work_ms FROM hc WHERE i = 0) + i * {CHUNK_MS} - finish_ms AS slack FROM plans) SELECT plan, count(*) AS chunks, sum((slack < 0)::BIGINT)::BIGINT AS misses, min(slack)::BIGINT AS worst_ms FROM s GROUP BY 1"
+
+
+@query(_SLACK, whole=_all(_SLACK))
+def q_streaming_deadline(spark, d, whole=False):
+    slack = ct.deadline(_plans(spark, d, None if whole else HOUR), ["plan"], CHUNK_MS)
     return slack.groupBy("plan").agg(F.count("*").alias("chunks"), F.sum((F.col("slack_ms") < 0).cast("long")).alias("misses"), F.min("slack_ms").alias("worst_ms"))
 
 
 # ---- 2.13 --------------------------------------------------------------------
 
 
-@query(f"""WITH {_COST}, c AS (SELECT decode + encode AS code, filter, io, wait, decode + encode + filter + io + wait AS total FROM cost WHERE chunk_id < 734),
-u AS (UNPIVOT c ON code, filter, io, wait INTO NAME part VALUE ms) SELECT part, sum(ms)::BIGINT AS ms, (sum(ms) * 10000 // sum(total))::BIGINT AS sum_bp, (sum(ms * 10000 // total) // count(*))::BIGINT AS mean_bp FROM u GROUP BY 1""")
-def q_time_breakdown(spark, d):
-    costs = ct.stage_costs(_long(spark, d, most=734)).select((F.col("decode") + F.col("encode")).alias("code"), "filter", "io", "wait")
+_PARTS = f"""WITH {_COST}, c AS (SELECT decode + encode AS code, filter, io, wait, decode + encode + filter + io + wait AS total FROM cost WHERE chunk_id < 734),
+u AS (UNPIVOT c ON code, filter, io, wait INTO NAME part VALUE ms) SELECT part, sum(ms)::BIGINT AS ms, (sum(ms) * 10000 // sum(total))::BIGINT AS sum_bp, (sum(ms * 10000 // total) // count(*))::BIGINT AS mean_bp FROM u GROUP BY 1"""
+
+
+@query(_PARTS, whole=_PARTS.replace(" WHERE chunk_id < 734", ""))
+def q_time_breakdown(spark, d, whole=False):
+    costs = ct.stage_costs(_long(spark, d, most=None if whole else 734)).select((F.col("decode") + F.col("encode")).alias("code"), "filter", "io", "wait")
     total = costs.withColumn("total", F.col("code") + F.col("filter") + F.col("io") + F.col("wait"))
     parts = total.unpivot(["total"], ["code", "filter", "io", "wait"], "part", "ms")
     return parts.groupBy("part").agg(F.sum("ms").alias("ms"), div(F.sum("ms") * 10000, F.sum("total")).alias("sum_bp"), div(F.sum(div(F.col("ms") * 10000, F.col("total"))), F.count("*")).alias("mean_bp"))
@@ -320,39 +353,55 @@ UNION ALL SELECT 'events', row_number() OVER (ORDER BY video_id, chunk_id) - 1,
 runs AS (SELECT profile, length, run, i, work_ms * (95 + (i * 2654435761 + run * 40503) % 2147483648 % 11) // 100 AS finish_ms
  FROM base, (SELECT unnest(range(100, 1001, 100)) AS length), (SELECT unnest(range(0, 5)) AS run) WHERE i < length)"""
 
+_ALL_RUNS = _RUNS.replace("(SELECT unnest(range(100, 1001, 100)) AS length), ", "(SELECT profile, count(*) AS length FROM base GROUP BY 1) JOIN base USING (profile), ").replace("FROM base, ", "FROM ").replace(" WHERE i < length", "")
 
-def _runs(spark, d) -> DataFrame:
-    """Each length with as many workers as chunks: a task ends after its own work."""
-    long = _long(spark, d, most=1000).select("i", "work_ms")
+
+def _runs(spark, d, whole: bool = False) -> DataFrame:
+    """Each length with as many workers as chunks: a task ends after its own work.
+    The whole profile is one length, its count of rows."""
+    long = _long(spark, d, most=None if whole else 1000).select("i", "work_ms")
     one = long.filter("i = 0").select(F.col("work_ms").alias("one"))
     uniform = long.crossJoin(F.broadcast(one)).select("i", F.col("one").alias("work_ms"))
     events = cl.number_rows(_events(spark, d), "video_id", ["chunk_id"], "i").select("i", "work_ms")
     skewed = table(spark, d, "documents").select(F.col("doc_id").alias("i"), F.char_length("text").cast("long").alias("work_ms"))
     every = None
     for name, t in (("long", long), ("uniform", uniform), ("events", events), ("skewed", skewed)):
-        t = t.filter("i < 1000").withColumn("profile", F.lit(name))
+        t = (t if whole else t.filter("i < 1000")).withColumn("profile", F.lit(name))
         every = t if every is None else every.unionByName(t)
-    many = every.withColumn("length", F.explode(F.sequence(F.lit(100).cast("long"), F.lit(1000).cast("long"), F.lit(100).cast("long")))).filter("i < length").withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(4).cast("long"))))
+    if whole:
+        many = every.join(F.broadcast(every.groupBy("profile").agg(F.count("*").alias("length"))), "profile")
+    else:
+        many = every.withColumn("length", F.explode(F.sequence(F.lit(100).cast("long"), F.lit(1000).cast("long"), F.lit(100).cast("long")))).filter("i < length")
+    many = many.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(4).cast("long"))))
     return many.withColumn("finish_ms", div(F.col("work_ms") * (95 + F.pmod(jitter(F.col("run"), F.col("i")), F.lit(11))), 100))
 
 
-@query(f"""WITH {_RUNS}, r AS (SELECT *, row_number() OVER (PARTITION BY profile, length, run ORDER BY finish_ms) AS k, count(*) OVER (PARTITION BY profile, length, run) AS n FROM runs)
-SELECT profile, length, run, max(finish_ms)::BIGINT AS completion_ms, max(finish_ms) FILTER (k = (n * 99 + 99) // 100)::BIGINT AS p99 FROM r GROUP BY 1, 2, 3""")
-def q_burst_completion(spark, d):
-    runs, by = _runs(spark, d), ["profile", "length", "run"]
+_BURST = f"""WITH {_RUNS}, r AS (SELECT *, row_number() OVER (PARTITION BY profile, length, run ORDER BY finish_ms) AS k, count(*) OVER (PARTITION BY profile, length, run) AS n FROM runs)
+SELECT profile, length, run, max(finish_ms)::BIGINT AS completion_ms, max(finish_ms) FILTER (k = (n * 99 + 99) // 100)::BIGINT AS p99 FROM r GROUP BY 1, 2, 3"""
+
+
+@query(_BURST, whole=_BURST.replace(_RUNS, _ALL_RUNS))
+def q_burst_completion(spark, d, whole=False):
+    runs, by = _runs(spark, d, whole), ["profile", "length", "run"]
     return runs.groupBy(*by).agg(F.max("finish_ms").alias("completion_ms")).join(ct.nearest_rank(runs, by, "finish_ms", 99), by)
 
 
-@query(f"""WITH {_RUNS}, c AS (SELECT profile, length, run, max(finish_ms)::BIGINT AS ms FROM runs GROUP BY 1, 2, 3)
-SELECT profile, length, (sum(ms) // count(*))::BIGINT AS mean_ms, min(ms) AS least_ms, max(ms) AS most_ms, floor(stddev_samp(ms))::BIGINT AS sd_ms FROM c GROUP BY 1, 2""")
-def q_run_summary(spark, d):
-    total = _runs(spark, d).groupBy("profile", "length", "run").agg(F.max("finish_ms").alias("ms"))
+_SUMMARY = f"""WITH {_RUNS}, c AS (SELECT profile, length, run, max(finish_ms)::BIGINT AS ms FROM runs GROUP BY 1, 2, 3)
+SELECT profile, length, (sum(ms) // count(*))::BIGINT AS mean_ms, min(ms) AS least_ms, max(ms) AS most_ms, floor(stddev_samp(ms))::BIGINT AS sd_ms FROM c GROUP BY 1, 2"""
+
+
+@query(_SUMMARY, whole=_SUMMARY.replace(_RUNS, _ALL_RUNS))
+def q_run_summary(spark, d, whole=False):
+    total = _runs(spark, d, whole).groupBy("profile", "length", "run").agg(F.max("finish_ms").alias("ms"))
     return total.groupBy("profile", "length").agg(div(F.sum("ms"), F.count("*")).alias("mean_ms"), F.min("ms").alias("least_ms"), F.max("ms").alias("most_ms"), F.floor(F.stddev_samp("ms")).alias("sd_ms"))
 
 
-@query(f"WITH RECURSIVE {_PLANS} SELECT plan, min(finish_ms) FILTER (i = 0)::BIGINT AS first_ms, max(finish_ms)::BIGINT AS completion_ms FROM plans GROUP BY 1")
-def q_first_frame(spark, d):
-    return _plans(spark, d).groupBy("plan").agg(F.min_by("finish_ms", "i").alias("first_ms"), F.max("finish_ms").alias("completion_ms"))
+_FIRST = f"WITH RECURSIVE {_PLANS} SELECT plan, min(finish_ms) FILTER (i = 0)::BIGINT AS first_ms, max(finish_ms)::BIGINT AS completion_ms FROM plans GROUP BY 1"
+
+
+@query(_FIRST, whole=_all(_FIRST))
+def q_first_frame(spark, d, whole=False):
+    return _plans(spark, d, None if whole else HOUR).groupBy("plan").agg(F.min_by("finish_ms", "i").alias("first_ms"), F.max("finish_ms").alias("completion_ms"))
 
 
 @query(f"WITH {EVENT_CHUNKS}, eci AS (SELECT *, chunk_id AS i FROM ec), {_waves('eci', 4, 'video_id')} SELECT video_id, count(*) AS chunks, max(finish_ms)::BIGINT AS completion_ms FROM ws GROUP BY 1")
@@ -384,15 +433,22 @@ def q_straggler_ratio(spark, d):
     return wide.select("straggler", ratio("clone", "pair"), ratio("clone", "none"), ratio("pair", "none"))
 
 
-@query(f"WITH {_PLAT} SELECT platform, length::BIGINT AS length, (CASE WHEN platform LIKE 'workers%' THEN (billed_ms + 99) // 100 ELSE (completion_ms + 99) // 100 * (SELECT workers FROM plat p WHERE p.platform = done.platform) END * rate)::BIGINT AS micro_dollars FROM done")
-def q_job_cost(spark, d):
+_PAID = f"WITH {_PLAT} SELECT platform, length::BIGINT AS length, (CASE WHEN platform LIKE 'workers%' THEN (billed_ms + 99) // 100 ELSE (completion_ms + 99) // 100 * (SELECT workers FROM plat p WHERE p.platform = done.platform) END * rate)::BIGINT AS micro_dollars FROM done"
+
+
+@query(_PAID, whole=_PAID.replace(_PLAT, _ALL_PLAT))
+def q_job_cost(spark, d, whole=False):
     """Workers are billed for their own time, machines for as long as they are held."""
     held = F.when(F.col("platform").startswith("workers"), ct.cost(F.col("billed_ms"), 1)).otherwise(ct.cost(F.col("completion_ms"), 1) * F.col("workers"))
-    return _platform_runs(spark, d).select("platform", "length", (held * F.col("rate")).alias("micro_dollars"))
+    return _platform_runs(spark, d, whole).select("platform", "length", (held * F.col("rate")).alias("micro_dollars"))
+
+
+_ACTIVE = f"""WITH RECURSIVE {_PACE}, s AS (SELECT start_ms AS a, start_ms + work_ms AS z FROM hc JOIN paced ON wave = i // {PACED}), c AS (SELECT a AS t_ms, 1 AS k FROM s UNION ALL SELECT z, -1 FROM s),
+n AS (SELECT t_ms, sum(k) AS k FROM c GROUP BY 1) SELECT t_ms, (sum(k) OVER (ORDER BY t_ms))::BIGINT AS active FROM n"""
 
 
-@query(f"""WITH RECURSIVE {_PACE}, s AS (SELECT start_ms AS a, start_ms + work_ms AS z FROM hc JOIN paced ON wave = i // {PACED}), c AS (SELECT a AS t_ms, 1 AS k FROM s UNION ALL SELECT z, -1 FROM s),
-n AS (SELECT t_ms, sum(k) AS k FROM c GROUP BY 1) SELECT t_ms, (sum(k) OVER (ORDER BY t_ms))::BIGINT AS active FROM n""")
-def q_active_workers(spark, d):
-    chunks = _long(spark, d, most=HOUR).withColumn("wave", div(F.col("i"), PACED)).join(_paced(spark, d).select("wave", "start_ms"), "wave")
+@query(_ACTIVE, whole=_all(_ACTIVE))
+def q_active_workers(spark, d, whole=False):
+    most = None if whole else HOUR
+    chunks = _long(spark, d, most=most).withColumn("wave", div(F.col("i"), PACED)).join(_paced(spark, d, most).select("wave", "start_ms"), "wave")
     return ct.active_workers(chunks.select("video_id", "start_ms", (F.col("start_ms") + F.col("work_ms")).alias("finish_ms"))).drop("video_id")
