@@ -36,13 +36,16 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest doc_id of each group of near copies.
-
-    Where rows share that doc_id, one of those with equal texts stays."""
+    """Keeps one row of each group of near copies: that of the smallest doc_id
+    (none at all comes first), then of the smallest text digest. Documents without
+    words are no near copies; of those with equal doc_id and text one stays."""
     prepare(spark)
-    found = staged(near_documents(docs, percent=PERCENT, size=WORDS), "near")
-    stay = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("__stay_rows")).select(F.col("doc_id").alias("__stay_id"), "__stay_rows")
-    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("__stay_id")))
+    found = staged(near_documents(docs, percent=PERCENT, size=WORDS, digests=True).select("doc_id", "digest", "label"), "near")
+    rows = found.groupBy("doc_id", "digest").agg(F.max("label").alias("label"), F.count("*").alias("rows"))
+    first = rows.filter("label is not null").groupBy("label").agg(F.min(F.struct("doc_id", "digest", "rows")).alias("first")).select("first.*")
+    stay = first.unionByName(rows.filter("label is null").drop("label")).toDF("__stay_id", "__digest", "__stay_rows")
+    digest = F.unhex(F.sha2(F.coalesce(F.col("text"), F.lit("")), 256))
+    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("__stay_id")) & (digest == F.col("__digest")))
     if not stay.filter("__stay_rows > 1").take(1):
         return kept.select(docs.columns)
     return kept.filter("__stay_rows = 1").select(docs.columns).unionByName(kept.filter("__stay_rows > 1").select(docs.columns).dropDuplicates(["doc_id", "text"]))

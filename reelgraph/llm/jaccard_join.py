@@ -164,6 +164,8 @@ class SignatureTree:
 
 
 def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFrame:
+    """Sketches of doc_id and text; columns after these two are carried along."""
+    others = docs.columns[2:]
     packed = docs.sparkSession.sparkContext.broadcast(late.tobytes())
 
     def sketch(batches):
@@ -177,9 +179,9 @@ def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFra
                     node.append(node_of(tokens) if len(tokens) else None)
                     first.append(first_tokens(tokens, percent, own).view(np.int64))
                     bits.append(bitmap(tokens) if len(tokens) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(first, pa.list_(pa.int64())), pa.array(bits, pa.binary())], ["doc_id", "n", "node", "first", "bits"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(first, pa.list_(pa.int64())), pa.array(bits, pa.binary()), *batch.columns[2:]], ["doc_id", "n", "node", "first", "bits", *others])
 
-    return docs.mapInArrow(sketch, _SKETCH)
+    return docs.mapInArrow(sketch, T.StructType([*_SKETCH.fields, *docs.schema.fields[2:]]))
 
 
 def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
@@ -328,11 +330,13 @@ def _most_common(x: np.ndarray, y: np.ndarray) -> int:
     return both + min(int(v[0]) - int(np.bitwise_count(m).sum()) for v, m in ((x, a), (y, b)))
 
 
-def near_documents(docs: DataFrame, percent: int = 90, size: int = 3) -> DataFrame:
+def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: bool = False) -> DataFrame:
     """doc_id, n_shingles, node (its set), component_id (smallest doc_id reachable
-    by links; its own where the set is empty) for each row of docs."""
+    by links; its own where the set is empty) for each row of docs; with digests
+    also digest (of the text, null as '') and label (the component itself, null
+    where the set is empty), which tell rows and components of one doc_id apart."""
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    sketches = staged(_sets(rows, size, percent, _late_tokens(rows, size, percent)), "sketches")
+    sketches = staged(_sets(rows.withColumn("digest", F.unhex(F.sha2("text", 256))) if digests else rows, size, percent, _late_tokens(rows, size, percent)), "sketches")
     whole = F.struct("doc_id", "n", "first", "bits")
     nodes = staged(sketches.filter("node is not null").groupBy("node").agg(F.min_by(whole, "doc_id").alias("w")).select("node", "w.*"), "nodes")
     slim = nodes.select("node", "n", "bits")
@@ -354,9 +358,9 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3) -> DataFra
             found = components(links.unionByName(more))
     groups = sketches.filter("node is not null").select("node", "doc_id").join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
     smallest = groups.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    by_node = sketches.filter("node is not null").select("node").distinct().join(found, "node", "left").withColumn("label", F.coalesce("label", "node")).join(smallest, "label").select("node", "component_id")
-    joined = sketches.select("doc_id", F.col("n").alias("n_shingles"), "node").join(by_node, "node", "left")
-    return joined.select(restored(), "n_shingles", "node", F.when(F.coalesce("component_id", "doc_id") != NULL_ID, F.coalesce("component_id", "doc_id")).alias("component_id"))
+    by_node = sketches.filter("node is not null").select("node").distinct().join(found, "node", "left").withColumn("label", F.coalesce("label", "node")).join(smallest, "label").select("node", "component_id", "label")
+    joined = sketches.select("doc_id", F.col("n").alias("n_shingles"), "node", *["digest"] * digests).join(by_node, "node", "left")
+    return joined.select(restored(), "n_shingles", "node", F.when(F.coalesce("component_id", "doc_id") != NULL_ID, F.coalesce("component_id", "doc_id")).alias("component_id"), *["digest", "label"] * digests)
 
 
 def _dealt(rest: DataFrame) -> DataFrame:

@@ -39,6 +39,15 @@ def test_decontamination_judges_rows_by_text(spark, sf, make):
     assert sorted(map(str, ((r.doc_id, r.text) for r in corpus_pipeline.decontaminated(spark, docs, sf).collect()))) == sorted(map(str, [*clean, clean[0]]))
 
 
+def test_one_near_copy_stays_whatever_its_id(spark, sf, make):
+    a, b, c, d = (" ".join(f"{x}{k}" for k in range(90)) for x in "abcd")
+    near = [(None, a), (None, a + " end"), (None, "start " + a), (None, b), (3, b + " end"), (7, c), (7, c + " end"), (7, c), (8, d), (9, d + " end"), (9, "another text"), (None, None), (None, ""), (5, "")]
+    left = [(r.doc_id, r.text) for r in corpus_pipeline.near_duplicates(spark, make(near), sf).collect()]
+    letters = sorted((t or "-").replace("start ", "")[:1] for _, t in left if t and t != "another text")
+    assert letters == ["a", "b", "c", "d"] and (None, b) in left and (8, d) in left
+    assert sorted(map(str, (x for x in left if not x[1] or x[1] == "another text"))) == sorted(map(str, [(9, "another text"), (None, None), (None, ""), (5, "")]))
+
+
 def test_run(spark, sf):
     pieces = corpus_pipeline.run(spark, sf)
     assert pieces.selectExpr("max(offset + length)").first()[0] <= 2048
