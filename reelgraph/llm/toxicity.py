@@ -7,10 +7,14 @@ each pair of known terms, the product of their factor vectors; so terms that mea
 something only together (an insult beside a mention of a group) count.
 
 Learning uses at most ``rows`` labelled rows (those with the lowest fingerprints
-of doc_id). Their terms are counted by label in Spark, the ``terms_kept`` with the
-largest likelihood ratio towards toxic rows, ``least`` at least, are kept, and the machine is fitted on the
-driver over those rows' known terms alone: both bounds are parameters, so what
-reaches the driver doesn't grow with the corpus. Scoring reads whole texts.
+of doc_id). Their terms are counted by label in Spark. Kept are the ``terms_kept``
+with the largest likelihood ratio towards toxic rows, ``least`` at least, as many
+towards other rows, and as many of pairs: of the ``pair_terms`` terms that stand in
+most toxic rows, those pairs that tell the labels apart better than either term
+alone does, by ``least`` and what chance gives among so many pairs. The machine is
+fitted on the driver over those rows' known terms alone: all bounds are
+parameters, so what reaches the driver doesn't grow with the corpus. Scoring reads
+whole texts.
 
 Edge cases: null or empty texts score the bias alone; labels of unknown or
 several values count where they are 0 or 1; without rows to learn from every
@@ -28,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..runtime import prepare, table
+from ..runtime import prepare, staged, table
 from .language_id import fold
 from .textnum import LOWER, NOT_ALNUM, U, byte_sums, flatten, slices, spans_hash, words
 
@@ -115,7 +119,41 @@ class Machine:
         return both // len(self.known), both % len(self.known)
 
 
-def learn_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 20_000, terms_kept: int = 4096, least: float = 9.0, rank: int = 4) -> Machine:
+def _ratios(bad: np.ndarray, good: np.ndarray, all_bad: int, all_good: int) -> np.ndarray:
+    """Log-likelihood ratio of presence against label, whichever way it leans."""
+    n, out = bad + good, np.zeros(bad.shape)
+    for seen, of, row in ((bad, n, all_bad), (good, n, all_good), (all_bad - bad, all_bad + all_good - n, all_bad), (all_good - good, all_bad + all_good - n, all_good)):
+        out += 2 * seen * np.log(np.maximum(seen, 1) * (all_bad + all_good) / np.maximum(of * float(row), 1))
+    return out
+
+
+def pair_terms_of(has: np.ndarray, y: np.ndarray, least: float) -> np.ndarray:
+    """Terms of telling pairs, best pair first. has: packed bits, a row a text."""
+    width = has.shape[1] * 8
+    both = np.zeros((2, width, width), np.float32)
+    for mark in (0, 1):
+        mine = has[y == mark]
+        for lo in range(0, len(mine), 1024):
+            x = np.unpackbits(mine[lo : lo + 1024], axis=1).astype(np.float32)
+            both[mark] += x.T @ x
+    all_good, all_bad = int((y == 0).sum()), int((y == 1).sum())
+    alone = _ratios(np.diag(both[1]).astype(float), np.diag(both[0]).astype(float), all_bad, all_good)
+    bound = least + 2 * np.log(max(1, width * (width - 1) // 2))
+    gains, left, right = [np.zeros(0)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for lo in range(0, width, 128):
+        gain = _ratios(both[1, lo : lo + 128].astype(float), both[0, lo : lo + 128].astype(float), all_bad, all_good) - np.maximum(alone[lo : lo + 128, None], alone)
+        a, b = np.nonzero(gain >= bound)
+        a, b = a[a + lo < b], b[a + lo < b]
+        gains.append(gain[a, b])
+        left.append(a + lo)
+        right.append(b)
+    order = np.argsort(-np.concatenate(gains), kind="stable")
+    ends = np.stack((np.concatenate(left)[order], np.concatenate(right)[order]), axis=1).ravel()
+    values, at = np.unique(ends, return_index=True)
+    return values[np.argsort(at)]
+
+
+def learn_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 20_000, terms_kept: int = 4096, least: float = 9.0, rank: int = 4, pair_terms: int = 2048) -> Machine:
     """Fits on rows of docs that labels marks toxic 0 or 1."""
     marks = labels.filter("doc_id is not null and toxic in (0, 1)").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic"))
     ids = docs.select(F.col("doc_id").cast("long").alias("doc_id")).join(marks, "doc_id", "left_semi").distinct()
@@ -146,12 +184,35 @@ def learn_toxicity(docs: DataFrame, labels: DataFrame, rows: int = 20_000, terms
                 yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(n * (y == 0), pa.int64()), pa.array(n * (y == 1), pa.int64())], ["term", "good", "bad"])
 
     counts = sample.select("text", "toxic").mapInArrow(each, "term long, good long, bad long").groupBy("term").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad"))
-    # log-likelihood ratio of a term that is oftener in toxic rows than in others
+    counts = staged(counts.filter("good + bad >= 2"), "terms")
+    # log-likelihood ratio of a term that is oftener in rows of one label
     n_bad, n_good = F.col("bad"), F.col("good")
-    ratio = 2 * (n_bad * F.log(n_bad * (bad + good) / (bad * (n_bad + n_good))) + F.coalesce(n_good * F.log(F.nullif(n_good, F.lit(0)) * (bad + good) / (good * (n_bad + n_good))), F.lit(0.0)))
-    likely = (n_bad >= 2) & (n_bad * good > n_good * bad)
-    kept = counts.filter(likely).withColumn("ratio", ratio).filter(F.col("ratio") >= least).orderBy(F.desc("ratio"), "term").limit(terms_kept).select("term").collect()
-    machine = Machine(np.array([r["term"] % 2**64 for r in kept], np.uint64), rank)
+    ratio = 2 * (F.coalesce(n_bad * F.log(F.nullif(n_bad, F.lit(0)) * (bad + good) / (bad * (n_bad + n_good))), F.lit(0.0)) + F.coalesce(n_good * F.log(F.nullif(n_good, F.lit(0)) * (bad + good) / (good * (n_bad + n_good))), F.lit(0.0)))
+    kept: set[int] = set()
+    for likely in ((n_bad >= 2) & (n_bad * good > n_good * bad), (n_good >= 2) & (n_good * bad > n_bad * good)):
+        best = counts.filter(likely).withColumn("ratio", ratio).filter(F.col("ratio") >= least).orderBy(F.desc("ratio"), "term").limit(terms_kept)
+        kept |= {r["term"] % 2**64 for r in best.select("term").collect()}
+    often = [r["term"] % 2**64 for r in counts.filter("bad >= 2").orderBy(F.desc("bad"), "term").limit(pair_terms).select("term").collect()]
+    if often:
+        tried = Machine(np.array(often, np.uint64), 1)
+        sent = docs.sparkSession.sparkContext.broadcast(tried.known.tobytes())
+
+        def present(batches):
+            own = Machine(np.frombuffer(sent.value, np.uint64), 1)
+            for batch in batches:
+                b, off = flatten(batch.column(0))
+                found = []
+                for lo, hi in slices(off):
+                    doc, term = own.find(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
+                    has = np.zeros((hi - lo, len(own.known)), bool)
+                    has[doc, term] = True
+                    found += [x.tobytes() for x in np.packbits(has, axis=1)]
+                yield pa.RecordBatch.from_arrays([batch.column(1), pa.array(found, pa.binary())], ["toxic", "has"])
+
+        seen = sample.select("text", "toxic").mapInArrow(present, "toxic int, has binary").collect()
+        has = np.frombuffer(b"".join(r["has"] for r in seen), np.uint8).reshape(len(seen), -1)
+        kept |= set(tried.known[pair_terms_of(has, np.array([r["toxic"] for r in seen]), least)[:terms_kept]].tolist())
+    machine = Machine(np.array(sorted(kept), np.uint64), rank)
     known = docs.sparkSession.sparkContext.broadcast(machine.known.tobytes())
 
     def features(batches):

@@ -355,6 +355,18 @@ def test_machine_learns_pairs():
     assert (guess == (y > 0)).mean() > 0.95
 
 
+def test_pairs_without_lean_are_learnt_from_text(spark):
+    rng = np.random.default_rng(6)
+    has = rng.integers(0, 2, (3000, 2))
+    toxic = (has[:, 0] == has[:, 1]).astype(int)
+    plain = [f"word{k}" for k in range(60)]
+    texts = [" ".join([*rng.choice(plain, 8), *["alpha"] * int(a), *["omega"] * int(b)]) for a, b in has]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    labels = spark.createDataFrame([(k, int(y)) for k, y in enumerate(toxic) if k < 2400], "doc_id long, toxic int")
+    got = {r.doc_id: r.score for r in tx.score_toxicity(docs, tx.learn_toxicity(docs, labels)).collect()}
+    assert np.mean([(got[k] >= 0.5) == bool(toxic[k]) for k in range(2400, 3000)]) > 0.95
+
+
 def test_toxicity(spark, make):
     rng = np.random.default_rng(4)
     plain = [f"word{k}" for k in range(60)]
