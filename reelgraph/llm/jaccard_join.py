@@ -13,18 +13,25 @@ Two sets link when 100 * common >= percent * all. Way through Spark:
    tokens and its size, inner nodes the OR of the bitmaps, the range of sizes and
    the most tokens that share a bit. Pairs of tree nodes are followed downwards
    from the root pair and left as soon as the most overlap that bitmaps and sizes
-   allow is too small.
-4. Pairs that are left are verified on their sets.
-5. A block of more than ``STAR`` nodes first tries only pairs with two hubs; once
-   these links are known, the pairs inside one component need no test, and the
-   others go down the tree. So a large group of near copies takes about as many
-   tests as it has members, and no link between components is missed.
+   allow is too small. Of the pairs left, a block sends on those of one spanning
+   forest, fewer than it has members, and names the members that have such pairs.
+4. The forest's pairs are verified on their sets; components of the links that
+   hold are the first groups.
+5. Blocks of more than ``STAR`` nodes had only pairs with their hub in that forest.
+   Those that still hold several groups go down the tree too, in cells of bounded
+   size, for pairs of different groups; steps 3 and 4 again.
+6. Named members whose block still holds several groups travel with their sets.
+   The block's task verifies every pair of different groups that the tree leaves
+   and joins groups as it goes, so it sends fewer links than it has members.
+
+So no link between components is missed, rows sent grow with blocks' members, and
+no task holds more than ``PART_BYTES`` of a block's cell twice.
 
 Edge cases: a text of fewer words than a shingle is one shingle, the whole
 sequence; null, empty or blank texts have the empty set and are alone; null doc_id
-is kept and comes first; rows that repeat belong together; an empty table gives
-no rows; further columns don't matter. Shingles are compared by 64-bit
-fingerprints.
+is kept and comes first; rows that repeat belong together; very long texts are
+read whole, one at a time; an empty table gives no rows; further columns don't
+matter. Shingles are compared by 64-bit fingerprints.
 """
 
 from __future__ import annotations
@@ -33,28 +40,30 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..runtime import prepare, staged, table
+from ..runtime import discard, prepare, staged, table
 from .common import NULL_ID, restored
 from .components import components
 from .textnum import LOWER, U, byte_sums, flatten, runs_hash, slices, spans_hash, starts_within, words
 
 #: From how many first places on a token goes late, and how many tokens may.
 LATE, MOST_LATE = 24, 200_000
-#: Blocks above this size try hubs before pairs.
+#: Blocks above this size try their hub before other pairs.
 STAR = 48
 FANOUT = 8
-#: Nodes of a block in one task; larger blocks are dealt in pairs of parts.
-PART = 4096
+#: Nodes, and bytes of their sets, of a block's cell; larger blocks are dealt in cells.
+PART, PART_BYTES = 1024, 4 << 20
+#: Bytes that one call of a Python worker gets, about.
+DEAL_BYTES = 4 << 20
 #: Ids (8 bytes each) that a broadcast of candidate documents may hold.
 BROADCAST_IDS = 2_000_000
 #: Pairs that one unit verifies, about.
 UNIT_PAIRS = 1024
 
-_SKETCH = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n", T.LongType()), T.StructField("node", T.LongType()), T.StructField("first", T.ArrayType(T.LongType())), T.StructField("bits", T.BinaryType())])
+_SKETCH = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("th", T.LongType()), T.StructField("n", T.LongType()), T.StructField("node", T.LongType()), T.StructField("first", T.ArrayType(T.LongType())), T.StructField("bits", T.BinaryType())])
 
 
 def shingle_sets(b: np.ndarray, off: np.ndarray, size: int):
@@ -111,30 +120,30 @@ def needed(n1: np.ndarray, n2: np.ndarray, percent: int) -> np.ndarray:
 
 
 class SignatureTree:
-    """Sets of one block, in order of size, under nodes of ``FANOUT`` children."""
+    """Sets of one block, in order of label and size, under nodes of ``FANOUT`` children."""
 
-    def __init__(self, sizes: np.ndarray, maps: list[bytes]):
+    def __init__(self, sizes: np.ndarray, maps: list[bytes], label: np.ndarray):
         width = min(map(len, maps))
         wide = [np.frombuffer(m, np.uint64) for m in maps]
         rows = np.stack([np.bitwise_or.reduce(w.reshape(-1, width // 8), axis=0) for w in wide])
-        self.order = np.lexsort((rows[:, 0], sizes))
-        rows, sizes = rows[self.order], sizes[self.order]
+        alone = len(np.unique(label)) == len(label)
+        self.order = np.lexsort((rows[:, 0], sizes)) if alone else np.lexsort((sizes, label))
+        rows, sizes, label = rows[self.order], sizes[self.order], label[self.order]
         slack = sizes - np.bitwise_count(rows).sum(axis=1, dtype=np.int64)
-        self.levels = [(rows, sizes, sizes, slack)]
-        while len(rows) > FANOUT:
+        self.levels = [(rows, sizes, sizes, slack, label, label)]
+        while len(self.levels[-1][0]) > FANOUT:
+            rows, low, high, slack, least, most = self.levels[-1]
             at = np.arange(0, len(rows), FANOUT)
-            rows = np.bitwise_or.reduceat(rows, at, axis=0)
-            _, low, high, slack = self.levels[-1]
-            self.levels.append((rows, np.minimum.reduceat(low, at), np.maximum.reduceat(high, at), np.maximum.reduceat(slack, at)))
-            rows = self.levels[-1][0]
-
-    def pairs(self, percent: int, label: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs of places (in the given order) whose bound reaches the threshold;
-        with labels, only pairs of different ones."""
-        top = len(self.levels[-1][0])
-        a, b = np.triu_indices(top)
+            self.levels.append((np.bitwise_or.reduceat(rows, at, axis=0), np.minimum.reduceat(low, at), np.maximum.reduceat(high, at), np.maximum.reduceat(slack, at), np.minimum.reduceat(least, at), np.maximum.reduceat(most, at)))
+
+    def pairs(self, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Pairs of places (in the given order) of different labels whose bound
+        reaches the threshold, and by how many tokens."""
+        a, b = np.triu_indices(len(self.levels[-1][0]))
         for depth in range(len(self.levels) - 1, -1, -1):
-            a, b = self._kept(depth, a, b, percent)
+            if not depth:
+                a, b = a[a < b], b[a < b]
+            a, b, over = self.kept(depth, a, b, percent)
             if depth:
                 n = len(self.levels[depth - 1][0])
                 child = np.arange(FANOUT)
@@ -142,36 +151,99 @@ class SignatureTree:
                 b = (b[:, None, None] * FANOUT + child[None, None, :] + 0 * child[None, :, None]).reshape(-1)
                 ok = (a <= b) & (b < n)
                 a, b = a[ok], b[ok]
-        a, b = a[a < b], b[a < b]
-        if label is not None:
-            label = label[self.order]
-            other = label[a] != label[b]
-            a, b = a[other], b[other]
-        return self.order[a], self.order[b]
-
-    def _kept(self, depth: int, a: np.ndarray, b: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
-        rows, low, high, slack = self.levels[depth]
+        return self.order[a], self.order[b], over
+
+    def kept(self, depth: int, a: np.ndarray, b: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        rows, low, high, slack, first, last = self.levels[depth]
         least = needed(low[a], low[b], percent)
-        ok = np.minimum(high[a], high[b]) >= least
+        ok = (np.minimum(high[a], high[b]) >= least) & ~((first[a] == last[a]) & (first[b] == last[b]) & (first[a] == first[b]))
         a, b, least = a[ok], b[ok], least[ok]
-        keep = []
-        for at in range(0, len(a), 65536):
-            x, y = a[at : at + 65536], b[at : at + 65536]
+        over = [np.zeros(0, np.int64)]
+        for at in range(0, len(a), 16384):
+            x, y = a[at : at + 16384], b[at : at + 16384]
             common = np.bitwise_count(rows[x] & rows[y]).sum(axis=1, dtype=np.int64)
-            keep.append(np.minimum(slack[x], slack[y]) + common >= least[at : at + 65536])
-        keep = np.concatenate(keep) if keep else np.zeros(0, bool)
-        return a[keep], b[keep]
+            over.append(np.minimum(slack[x], slack[y]) + common - least[at : at + 16384])
+        over = np.concatenate(over)
+        keep = over >= 0
+        return a[keep], b[keep], over[keep]
+
+
+class Groups:
+    """Union-find over labels."""
+
+    def __init__(self, label: np.ndarray):
+        self.own, self.at = np.unique(label, return_inverse=True)
+        self.parent = list(range(len(self.own)))
+        self.left = len(self.own)
+
+    def top(self, k: int) -> int:
+        k = int(self.at[k])
+        while self.parent[k] != k:
+            self.parent[k] = self.parent[self.parent[k]]
+            k = self.parent[k]
+        return k
+
+    def apart(self, a: int, b: int) -> bool:
+        return self.top(a) != self.top(b)
+
+    def join(self, a: int, b: int) -> None:
+        self.parent[self.top(a)] = self.top(b)
+        self.left -= 1
+
+
+def forest(a: np.ndarray, b: np.ndarray, node: np.ndarray, label: np.ndarray, over: np.ndarray) -> np.ndarray:
+    """Places of the pairs that span what all pairs connect. Of two labels' pairs
+    only that with the most overlap to spare is tried, of single nodes those with
+    the smallest node come first, so that blocks with the same nodes choose alike."""
+    least, most = np.minimum(label[a], label[b]), np.maximum(label[a], label[b])
+    order = np.lexsort((node[b], node[a], -over, most, least))
+    new = np.ones(len(order), bool)
+    new[1:] = (least[order[1:]] != least[order[:-1]]) | (most[order[1:]] != most[order[:-1]])
+    groups, out = Groups(label), []
+    for k in order[new].tolist():
+        if groups.apart(a[k], b[k]):
+            groups.join(a[k], b[k])
+            out.append(k)
+            if groups.left == 1:
+                break
+    return np.array(out, np.int64)
+
+
+def similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets link."""
+    if len(x) > len(y):
+        x, y = y, x
+    at = np.minimum(np.searchsorted(y, x), len(y) - 1)
+    common = int((y[at] == x).sum())
+    return 100 * common >= percent * (len(x) + len(y) - common)
+
+
+def _tasks_of(group: pa.Table, key: str, *columns: str):
+    """Each task's rows, a node once, as (key, node, arrays of the columns)."""
+    where, node = group[key].to_numpy(), group["node"].to_numpy()
+    order = np.lexsort((node, where))
+    where, node = where[order], node[order]
+    new = np.ones(len(node), bool)
+    new[1:] = (where[1:] != where[:-1]) | (node[1:] != node[:-1])
+    order, where, node = order[new], where[new], node[new]
+    cut = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
+    chosen = group.select(columns).combine_chunks()
+    for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+        if hi - lo > 1:
+            part = chosen.take(pa.array(order[lo:hi]))
+            yield where[lo], node[lo:hi], *(part[c].to_pylist() if pa.types.is_binary(part.schema.field(c).type) else part[c].to_numpy() for c in columns)
 
 
 def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFrame:
-    """Sketches of doc_id and text; columns after these two are carried along."""
-    others = docs.columns[2:]
+    """Sketches of doc_id, th (hash of the text) and text; columns after these
+    three are carried along."""
+    others = docs.columns[3:]
     packed = docs.sparkSession.sparkContext.broadcast(late.tobytes())
 
     def sketch(batches):
         own = np.frombuffer(packed.value, np.uint64)
         for batch in batches:
-            b, off = flatten(batch.column(1))
+            b, off = flatten(batch.column(2))
             n, node, first, bits = [], [], [], []
             for lo, hi in slices(off):
                 for tokens in shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size):
@@ -179,9 +251,9 @@ def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFra
                     node.append(node_of(tokens) if len(tokens) else None)
                     first.append(first_tokens(tokens, percent, own).view(np.int64))
                     bits.append(bitmap(tokens) if len(tokens) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(first, pa.list_(pa.int64())), pa.array(bits, pa.binary()), *batch.columns[2:]], ["doc_id", "n", "node", "first", "bits", *others])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(first, pa.list_(pa.int64())), pa.array(bits, pa.binary()), *batch.columns[3:]], ["doc_id", "th", "n", "node", "first", "bits", *others])
 
-    return docs.mapInArrow(sketch, T.StructType([*_SKETCH.fields, *docs.schema.fields[2:]]))
+    return docs.mapInArrow(sketch, T.StructType([*_SKETCH.fields, *docs.schema.fields[3:]]))
 
 
 def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
@@ -190,121 +262,125 @@ def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
 
     def count(batches):
         for batch in batches:
-            b, off = flatten(batch.column(1))
+            b, off = flatten(batch.column(0))
             for lo, hi in slices(off):
                 sets = shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size)
                 values, n = np.unique(np.concatenate([first_tokens(x, percent, none) for x in sets]), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(n.astype(np.int64))], ["token", "k"])
 
-    counts = docs.mapInArrow(count, "token long, k long").groupBy("token").agg(F.sum("k").alias("k"))
+    counts = docs.select("text").mapInArrow(count, "token long, k long").groupBy("token").agg(F.sum("k").alias("k"))
     rows = counts.filter(F.col("k") >= LATE).orderBy(F.desc("k"), "token").limit(MOST_LATE).select("token").collect()
     return np.sort(np.array([r["token"] % 2**64 for r in rows], np.uint64))
 
 
 def _blocks(nodes: DataFrame) -> DataFrame:
-    """block, node for nodes that share a first token; equal blocks once."""
+    """block, node, k (members), least (smallest member) for nodes that share a
+    first token; equal blocks once."""
     postings = nodes.select("node", F.explode("first").alias("token"))
     shared = postings.groupBy("token").agg(F.count("*").alias("k"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("h"), F.min("node").alias("least"), F.max("node").alias("most")).filter("k > 1")
     # tokens with the same nodes (by count, sum of hashes and ends) are one block
     kept = shared.groupBy("k", "h", "least", "most").agg(F.min("token").alias("token"))
-    return postings.join(kept.select("token", "k"), "token").select(F.col("token").alias("block"), "node", "k")
+    return postings.join(kept.select("token", "k", "least"), "token").select(F.col("token").alias("block"), "node", "k", "least")
+
 
+def _deals(rows: DataFrame, size) -> int:
+    """Into how many calls of a Python worker so many bytes are dealt."""
+    total = rows.select(F.sum(size)).first()[0] or 0
+    return max(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-int(total) // DEAL_BYTES))
 
-def _candidates(blocks: DataFrame, percent: int, hubs: bool) -> DataFrame:
-    """a, b, block: pairs whose bound reaches the threshold, once, with one of
-    their blocks. Columns of blocks: deal, block, node, n, bits, label."""
+
+def _candidates(members: DataFrame, percent: int, deals: int) -> DataFrame:
+    """task, a, b: the pairs of each task's forest; and, with a = b, its members
+    that stand in further pairs. Columns of members: task, node, n, bits, label,
+    star (whether only pairs with the smallest node are wanted)."""
 
     def work(group: pa.Table) -> pa.Table:
-        block, node = group["block"].to_numpy(), group["node"].to_numpy()
-        order = np.lexsort((node, block))
-        block, node = block[order], node[order]
-        n, maps = group["n"].to_numpy()[order], group["bits"].take(pa.array(order)).to_pylist()
-        label = group["label"].to_numpy()[order]
-        cut = np.flatnonzero(np.concatenate(([True], block[1:] != block[:-1], [True])))
-        left, right, where = [], [], []
-        for lo, hi in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
-            if hi - lo < 2 or not (label[lo:hi] != label[lo]).any():
+        tasks, left, right = [], [], []
+        for task, node, n, maps, label, star in _tasks_of(group, "task", "n", "bits", "label", "star"):
+            if (label == label[0]).all():
                 continue
-            tree = SignatureTree(n[lo:hi], maps[lo:hi])
-            if hubs and hi - lo > STAR:
+            tree = SignatureTree(n, maps, label)
+            if star[0]:
                 place = np.argsort(tree.order)
-                for hub in (0, hi - lo - 1):
-                    x = np.full(hi - lo - 1, place[hub])
-                    y = np.delete(place, hub)
-                    x, y = tree._kept(0, x, y, percent)
-                    left.append(node[lo + tree.order[x]])
-                    right.append(node[lo + tree.order[y]])
-                    where.append(np.full(len(x), block[lo]))
+                x, y, _ = tree.kept(0, np.full(len(node) - 1, place[0]), place[1:], percent)
+                x, y = tree.order[x], tree.order[y]
             else:
-                x, y = tree.pairs(percent, label[lo:hi])
-                left.append(node[lo + x])
-                right.append(node[lo + y])
-                where.append(np.full(len(x), block[lo]))
-        z = np.zeros(0, np.int64)
-        x, y, at = (np.concatenate(part) if part else z for part in (left, right, where))
-        a, b = np.minimum(x, y), np.maximum(x, y)
-        order = np.lexsort((at, b, a))
-        a, b, at = a[order], b[order], at[order]
-        new = np.ones(len(a), bool)
-        new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
-        return pa.table({"a": a[new], "b": b[new], "block": at[new]})
-
-    return blocks.groupBy("deal").applyInArrow(work, "a long, b long, block long").groupBy("a", "b").agg(F.min("block").alias("block"))
-
-
-def _fine(members: DataFrame, docs: DataFrame, nodes: DataFrame, size: int) -> DataFrame:
-    """node, n, bits for the given nodes, with bitmaps eight times as wide: in a
-    large block nearly all pairs are near, and only fine bitmaps tell them apart."""
-    wanted = staged(nodes.select("node", "doc_id", "n").join(members.select("node").distinct(), "node"), "wanted")
-    some = docs.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_IDS // 3 else wanted, "doc_id").select("text", "node", "n")
+                x, y, over = tree.pairs(percent)
+                chosen = forest(x, y, node, label, over)
+                if len(chosen) < len(x):
+                    named = node[np.unique(np.concatenate((x, y)))]
+                    tasks.append(np.full(len(named), task))
+                    left.append(named)
+                    right.append(named)
+                x, y = x[chosen], y[chosen]
+            tasks.append(np.full(len(x), task))
+            left.append(np.minimum(node[x], node[y]))
+            right.append(np.maximum(node[x], node[y]))
+        return pa.table({"task": _flat(tasks), "a": _flat(left), "b": _flat(right)})
 
-    def sketch(batches):
+    return members.withColumn("deal", F.pmod(F.xxhash64("task"), F.lit(deals))).groupBy("deal").applyInArrow(work, "task long, a long, b long")
+
+
+def _flat(parts: list[np.ndarray]) -> np.ndarray:
+    return np.concatenate(parts) if parts else np.zeros(0, np.int64)
+
+
+def _with_text(docs: DataFrame, nodes: DataFrame, wanted: DataFrame, values: int) -> DataFrame:
+    """text and columns of wanted for each wanted node; ``values`` numbers a row of
+    wanted has, about. A node's text is found by doc_id and hash of the text, so
+    rows that share a doc_id don't multiply."""
+    wanted = wanted.join(nodes.select("node", "doc_id", "th"), "node")
+    small = wanted.count() * values <= BROADCAST_IDS
+    return docs.join(F.broadcast(wanted) if small else wanted, ["doc_id", "th"]).drop("doc_id", "th")
+
+
+def _shipped(docs: DataFrame, nodes: DataFrame, wanted: DataFrame, values: int, size: int, exact: bool) -> DataFrame:
+    """unit, node, label, tokens for each unit that wants a node's set, or (not
+    exact) its size and fine bitmap. Columns of wanted: node, label, units."""
+    some = _with_text(docs, nodes, wanted, values)
+
+    def sets(batches):
         for batch in batches:
             b, off = flatten(batch.column(0))
-            node = batch.column(1).to_pylist()
+            wanted_here, label, units = (batch.column(k).to_pylist() for k in (1, 2, 3))
+            seen: set[int] = set()
             for lo, hi in slices(off):
-                found = shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size)
-                mine = [k for k in range(hi - lo) if node_of(found[k]) == node[lo + k]]
-                yield pa.RecordBatch.from_arrays([pa.array([node[lo + k] for k in mine], pa.int64()), pa.array([len(found[k]) for k in mine], pa.int64()), pa.array([bitmap(found[k], 8) for k in mine], pa.binary())], ["node", "n", "bits"])
+                node, own, tokens, unit = [], [], [], []
+                for k, x in enumerate(shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size), lo):
+                    if wanted_here[k] in seen or node_of(x) != wanted_here[k]:
+                        continue
+                    seen.add(wanted_here[k])
+                    unit += units[k]
+                    node += [wanted_here[k]] * len(units[k])
+                    own += [label[k]] * len(units[k])
+                    tokens += [x.tobytes() if exact else len(x).to_bytes(8, "little") + bitmap(x, 4)] * len(units[k])
+                for at in range(0, len(unit), 1024):
+                    to = slice(at, at + 1024)
+                    yield pa.RecordBatch.from_arrays([pa.array(unit[to], pa.int64()), pa.array(node[to], pa.int64()), pa.array(own[to], pa.int64()), pa.array(tokens[to], pa.binary())], ["unit", "node", "label", "tokens"])
 
-    # rows that repeat give a node twice
-    return some.mapInArrow(sketch, "node long, n long, bits binary").dropDuplicates(["node"])
+    return some.select("text", "node", "label", "units").mapInArrow(sets, "unit long, node long, label long, tokens binary")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs that link: first those whose bound by finer bitmaps (a tenth of a
     set's bytes) reaches the threshold, then those of them whose sets do."""
     finer = staged(_tested(pairs, docs, nodes, size, percent, False), "finer")
-    return _tested(finer, docs, nodes, size, percent, True).select("a", "b")
+    links = staged(_tested(finer, docs, nodes, size, percent, True), "links")
+    discard(finer)
+    return links
 
 
 def _tested(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int, exact: bool) -> DataFrame:
-    """a, b, block of the pairs that pass, tested on whole sets or on bitmaps.
+    """a, b of the pairs that pass, tested on whole sets or on bitmaps.
 
-    A set travels once to each unit that tests it. A unit is a block's pairs; the
-    pairs of a block with very many are dealt out by both ends."""
-    counts = pairs.groupBy("block").agg(F.count("*").alias("k"))
-    chunks = F.ceil(F.sqrt(F.col("k") / UNIT_PAIRS))
-    dealt = pairs.join(counts, "block").select("a", "b", "block", F.xxhash64("block", F.pmod(F.xxhash64("a"), chunks), F.pmod(F.xxhash64("b"), chunks)).alias("unit"))
+    A set travels once to each unit that tests it. A unit is the pairs of one a;
+    an a of very many pairs has several units."""
+    counts = pairs.groupBy("a").agg(F.count("*").alias("k"))
+    dealt = staged(pairs.join(counts, "a").select("a", "b", F.xxhash64("a", F.pmod(F.xxhash64("b"), F.ceil(F.col("k") / UNIT_PAIRS))).alias("unit")), "dealt")
     ends = dealt.select("unit", F.explode(F.array("a", "b")).alias("node")).distinct()
-    wanted = staged(nodes.select("node", "doc_id").join(ends, "node").groupBy("doc_id", "node").agg(F.collect_set("unit").alias("units")), "wanted")
-    some = docs.join(F.broadcast(wanted) if (wanted.select(F.sum(F.size("units") + 2)).first()[0] or 0) <= BROADCAST_IDS else wanted, "doc_id")
-
-    def sets(batches):
-        for batch in batches:
-            b, off = flatten(batch.column(0))
-            wanted_here, units = batch.column(1).to_pylist(), batch.column(2).to_pylist()
-            for lo, hi in slices(off):
-                node, tokens, unit = [], [], []
-                for k, x in enumerate(shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size), lo):
-                    # rows of one doc_id may hold other sets too
-                    if node_of(x) == wanted_here[k]:
-                        unit += units[k]
-                        node += [wanted_here[k]] * len(units[k])
-                        tokens += [x.tobytes() if exact else len(x).to_bytes(8, "little") + bitmap(x, 4)] * len(units[k])
-                yield pa.RecordBatch.from_arrays([pa.array(unit, pa.int64()), pa.array(node, pa.int64()), pa.array(tokens, pa.binary())], ["unit", "node", "tokens"])
-
-    members = some.select("text", "node", "units").mapInArrow(sets, "unit long, node long, tokens binary")
+    wanted = staged(ends.groupBy("node").agg(F.collect_list("unit").alias("units")).select("node", F.lit(0).cast("long").alias("label"), "units"), "wanted")
+    members = _shipped(docs, nodes, wanted, 6, size, exact)
+    deals = F.pmod(F.xxhash64("unit"), F.lit(_deals(nodes.join(ends, "node"), F.col("n") * (8 if exact else 1) + 64)))
 
     def test(left: pa.Table, right: pa.Table) -> pa.Table:
         have = {n: np.frombuffer(t, np.uint64) for n, t in zip(right["node"].to_pylist(), right["tokens"].to_pylist(), strict=True)}
@@ -312,14 +388,13 @@ def _tested(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, perc
         for x, y in zip(left["a"].to_pylist(), left["b"].to_pylist(), strict=True):
             x, y = have[x], have[y]
             if exact:
-                at = np.minimum(np.searchsorted(y, x), len(y) - 1)
-                n, common = len(x) + len(y), int((y[at] == x).sum())
+                ok.append(similar(x, y, percent))
             else:
                 n, common = int(x[0] + y[0]), _most_common(x, y)
-            ok.append(100 * common >= percent * (n - common))
-        return left.select(["a", "b", "block"]).filter(pa.array(ok, pa.bool_()))
+                ok.append(100 * common >= percent * (n - common))
+        return left.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
-    return dealt.groupBy("unit").cogroup(members.groupBy("unit")).applyInArrow(test, "a long, b long, block long")
+    return dealt.withColumn("deal", deals).groupBy("deal").cogroup(members.withColumn("deal", deals).groupBy("deal")).applyInArrow(test, "a long, b long")
 
 
 def _most_common(x: np.ndarray, y: np.ndarray) -> int:
@@ -330,32 +405,100 @@ def _most_common(x: np.ndarray, y: np.ndarray) -> int:
     return both + min(int(v[0]) - int(np.bitwise_count(m).sum()) for v, m in ((x, a), (y, b)))
 
 
+def _closed(named: DataFrame, found: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
+    """a, b: the links that join groups inside each task, fewer than its members.
+    named: task, node; found: node, label."""
+    labelled = named.join(found, "node", "left").select("task", "node", F.coalesce("label", "node").alias("label"))
+    mixed = labelled.groupBy("task").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("task")
+    rest = staged(labelled.join(mixed, "task"), "rest")
+    wanted = staged(rest.groupBy("node", "label").agg(F.collect_list("task").alias("units")), "wanted")
+    values = -(-rest.count() // max(1, wanted.count())) + 4
+    deals = _deals(nodes.join(rest, "node"), F.col("n") * 8 + 64)
+    members = _shipped(docs, nodes, wanted, values, size, True)
+
+    def close(group: pa.Table) -> pa.Table:
+        left, right = [], []
+        for _, node, label, packed in _tasks_of(group, "unit", "label", "tokens"):
+            sets = [np.frombuffer(x, np.uint64) for x in packed]
+            x, y, over = SignatureTree(np.array([len(t) for t in sets]), [bitmap(t, 4) for t in sets], label).pairs(percent)
+            order = np.argsort(-over, kind="stable")
+            groups = Groups(label)
+            for a, b in zip(x[order].tolist(), y[order].tolist(), strict=True):
+                if groups.apart(a, b) and similar(sets[a], sets[b], percent):
+                    groups.join(a, b)
+                    left.append(int(node[a]))
+                    right.append(int(node[b]))
+                    if groups.left == 1:
+                        break
+        return pa.table({"a": pa.array(left, pa.int64()), "b": pa.array(right, pa.int64())})
+
+    return members.withColumn("deal", F.pmod(F.xxhash64("unit"), F.lit(deals))).groupBy("deal").applyInArrow(close, "a long, b long")
+
+
+def _cells(large: DataFrame, percent: int) -> DataFrame:
+    """task, node, n, bits, label of large blocks that hold several labels.
+
+    A block's cells hold about PART nodes or PART_BYTES of sets at most: parts of
+    one label that has as many, or whole smaller labels together. A task is a pair
+    of cells, or one cell; pairs of cells of one label, or of sizes that can't
+    link, make none."""
+    weight = F.greatest(F.count("*") / PART, F.sum("n") * 8 / PART_BYTES).alias("weight")
+    labels = large.groupBy("block", "label").agg(weight)
+    blocks = labels.groupBy("block").agg(F.count("*").alias("labels"), F.sum(F.when(F.col("weight") < 0.5, F.col("weight")).otherwise(0.0)).alias("rest")).filter("labels > 1").drop("labels")
+    own = F.when(F.col("weight") >= 0.5, F.xxhash64("label", F.pmod(F.xxhash64("node"), F.ceil("weight")))).otherwise(F.pmod(F.xxhash64("label"), F.greatest(F.lit(1), F.ceil("rest"))))
+    placed = staged(large.join(labels, ["block", "label"]).join(blocks, "block").withColumn("cell", own).withColumn("alone", F.when(F.col("weight") >= 0.5, F.col("label"))), "placed")
+    cells = placed.groupBy("block", "cell").agg(F.first("alone").alias("alone"), F.min("n").alias("low"), F.max("n").alias("high"))
+    other = cells.select("block", F.col("cell").alias("cell2"), F.col("alone").alias("alone2"), F.col("low").alias("low2"), F.col("high").alias("high2"))
+    fit = (F.col("high") * 100 >= F.col("low2") * percent) & (F.col("high2") * 100 >= F.col("low") * percent)
+    pairs = cells.join(other, "block").filter((F.col("cell") <= F.col("cell2")) & fit & ~F.coalesce(F.col("alone") == F.col("alone2"), F.lit(False)))
+    tasks = pairs.select("block", F.xxhash64("block", "cell", "cell2").alias("task"), F.explode(F.array_distinct(F.array("cell", "cell2"))).alias("cell"))
+    return placed.join(tasks, ["block", "cell"]).select("task", "node", "n", "bits", "label")
+
+
 def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: bool = False) -> DataFrame:
     """doc_id, n_shingles, node (its set), component_id (smallest doc_id reachable
     by links; its own where the set is empty) for each row of docs; with digests
     also digest (of the text, null as '') and label (the component itself, null
     where the set is empty), which tell rows and components of one doc_id apart."""
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    rows = rows.select("doc_id", F.xxhash64("text").alias("th"), "text")
     sketches = staged(_sets(rows.withColumn("digest", F.unhex(F.sha2("text", 256))) if digests else rows, size, percent, _late_tokens(rows, size, percent)), "sketches")
-    whole = F.struct("doc_id", "n", "first", "bits")
-    nodes = staged(sketches.filter("node is not null").groupBy("node").agg(F.min_by(whole, "doc_id").alias("w")).select("node", "w.*"), "nodes")
+    whole = F.struct("doc_id", "th", "n", "first", "bits")
+    nodes = staged(sketches.filter("node is not null").groupBy("node").agg(F.min_by(whole, F.struct("doc_id", "th")).alias("w")).select("node", "w.*"), "nodes")
     slim = nodes.select("node", "n", "bits")
     blocks = staged(_blocks(nodes), "blocks")
-    deals = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    deal = F.pmod(F.xxhash64("block"), F.lit(deals)).alias("deal")
-    first = staged(_candidates(blocks.join(slim, "node").select("block", deal, "node", "n", "bits", F.col("node").alias("label")), percent, True), "pairs")
-    links = staged(_verified(first, rows, nodes, size, percent), "links")
-    found = components(links)
+
+    # first round: small blocks whole, of large ones only pairs with the hub
+    parts = F.ceil(F.col("k") / PART)
     large = blocks.filter(F.col("k") > STAR)
+    starred = large.select("block", F.pmod(F.xxhash64("node"), parts).alias("part"), "node")
+    hubs = large.filter("node = least").select("block", F.explode(F.sequence(F.lit(0).cast("long"), parts - 1)).alias("part"), "node")
+    small = blocks.filter(F.col("k") <= STAR).select(F.col("block").alias("task"), "node", F.lit(False).alias("star"))
+    stars = starred.unionByName(hubs).select(F.xxhash64("block", "part").alias("task"), "node", F.lit(True).alias("star"))
+    first = small.unionByName(stars).join(slim, "node").withColumn("label", F.col("node"))
+    met = staged(_candidates(first, percent, _deals(nodes, F.size("first") * (F.length("bits") + 40))), "pairs")
+    pairs = staged(met.filter("a <> b").select("a", "b").distinct(), "pairs")
+    links = _verified(pairs, rows, nodes, size, percent)
+    found = components(links)
+    named = met.filter("a = b").select("task", F.col("a").alias("node"))
+
+    # second round: large blocks of several groups
     labelled = large.join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
     mixed = labelled.groupBy("block").agg((F.min("label") != F.max("label")).alias("mixed")).filter("mixed").select("block")
     if mixed.take(1):
-        rest = staged(labelled.join(mixed, "block"), "rest")
-        rest = rest.join(_fine(rest, rows, nodes, size), "node")
-        second = _candidates(_dealt(rest), percent, False).join(first.select("a", "b"), ["a", "b"], "left_anti")
-        more = staged(_verified(staged(second, "pairs"), rows, nodes, size, percent), "links")
-        if more.take(1):
-            found = components(links.unionByName(more))
+        rest = _cells(labelled.join(mixed, "block").join(slim, "node").select("block", "node", "n", "bits", "label"), percent)
+        again = staged(rest, "rest")
+        more = staged(_candidates(again.withColumn("star", F.lit(False)), percent, _deals(again, F.length("bits") + 40)), "pairs")
+        fresh = staged(more.filter("a <> b").select("a", "b").distinct().join(pairs, ["a", "b"], "left_anti"), "pairs")
+        links = links.unionByName(_verified(fresh, rows, nodes, size, percent))
+        found = components(links)
+        named = named.unionByName(more.filter("a = b").select("task", F.col("a").alias("node")))
+
+    # last round: what bitmaps can't tell, by the sets themselves
+    named = named.join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    if named.groupBy("task").agg((F.min("label") != F.max("label")).alias("mixed")).filter("mixed").take(1):
+        found = components(links.unionByName(staged(_closed(named.drop("label"), found, rows, nodes, size, percent), "links")))
+
     groups = sketches.filter("node is not null").select("node", "doc_id").join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
     smallest = groups.groupBy("label").agg(F.min("doc_id").alias("component_id"))
     by_node = sketches.filter("node is not null").select("node").distinct().join(found, "node", "left").withColumn("label", F.coalesce("label", "node")).join(smallest, "label").select("node", "component_id", "label")
@@ -363,16 +506,6 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: b
     return joined.select(restored(), "n_shingles", "node", F.when(F.coalesce("component_id", "doc_id") != NULL_ID, F.coalesce("component_id", "doc_id")).alias("component_id"), *["digest", "label"] * digests)
 
 
-def _dealt(rest: DataFrame) -> DataFrame:
-    """Large blocks in parts of about PART nodes near in size; a task gets two
-    parts, those pairs of parts only whose sizes can link."""
-    parts = F.greatest(F.lit(1), F.ceil(F.col("k") / PART)).cast("int")
-    rank = F.percent_rank().over(Window.partitionBy("block").orderBy("n", "node"))
-    dealt = rest.withColumn("part", F.least(F.floor(rank * parts).cast("int"), parts - 1)).withColumn("parts", parts)
-    with_other = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    return with_other.select(F.xxhash64("block", F.least("part", "other"), F.greatest("part", "other")).alias("block"), "node", "n", "bits", "label").withColumn("deal", F.pmod(F.col("block"), F.lit(1 << 16)).cast("int"))
-
-
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_documents(table(prepare(spark), sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 

@@ -189,13 +189,26 @@ def test_large_groups_of_near_copies(make, monkeypatch):
     assert bag((r.doc_id, r.n_shingles, r.component_id) for r in found) == linked(many, 90, 3)
 
 
+def test_rows_without_id_and_chains(make, monkeypatch):
+    """Texts of one null id, in chains whose ends are not near each other."""
+    monkeypatch.setattr(jj, "STAR", 4)
+    monkeypatch.setattr(jj, "PART", 3)
+    monkeypatch.setattr(jj, "BROADCAST_IDS", 0)
+    base = [f"w{k}" for k in range(50)]
+    many = [(None, " ".join(base[d:] + [f"y{k}" for k in range(d)])) for d in range(0, 40, 1)] + [(None, f"z{k} " * 3 + f"q{k}") for k in range(160)] + [(7, " ".join(base))] * 3
+    found = jj.near_documents(make(many), 90, 3).collect()
+    assert bag((r.doc_id, r.n_shingles, r.component_id) for r in found) == linked(many, 90, 3)
+
+
 def test_signature_tree_leaves_out_no_pair():
     rng = np.random.default_rng(1)
     sets = [np.sort(rng.choice(np.arange(40), rng.integers(4, 30), replace=False).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) for _ in range(70)]
-    tree = jj.SignatureTree(np.array([len(x) for x in sets]), [jj.bitmap(x) for x in sets])
-    got = {frozenset(p) for p in zip(*(x.tolist() for x in tree.pairs(60)), strict=True)}
+    label = rng.permutation(70) // 3
+    tree = jj.SignatureTree(np.array([len(x) for x in sets]), [jj.bitmap(x) for x in sets], label)
+    got = {frozenset(p) for p in zip(*(x.tolist() for x in tree.pairs(60)[:2]), strict=True)}
+    assert all(label[a] != label[b] for a, b in got)
     for a in range(70):
-        for b in range(a):
+        for b in (b for b in range(a) if label[b] != label[a]):
             common = len(np.intersect1d(sets[a], sets[b]))
             if 100 * common >= 60 * (len(sets[a]) + len(sets[b]) - common):
                 assert frozenset((a, b)) in got
