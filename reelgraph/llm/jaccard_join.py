@@ -20,9 +20,10 @@ Two sets link when 100 * common >= percent * all. Way through Spark:
 5. Blocks of more than ``STAR`` nodes had only pairs with their hub in that forest.
    Those that still hold several groups go down the tree too, in cells of bounded
    size, for pairs of different groups; steps 3 and 4 again.
-6. Named members whose block still holds several groups travel with their sets.
-   The block's task verifies every pair of different groups that the tree leaves
-   and joins groups as it goes, so it sends fewer links than it has members.
+6. Named members whose block still holds several groups travel with finer bitmaps,
+   and those that have pairs even so with their sets, once for all blocks that
+   connect them. The task verifies every pair of different groups that the tree
+   leaves and joins groups as it goes, so it sends fewer links than it has members.
 
 So no link between components is missed, rows sent grow with blocks' members, and
 no task holds more than ``PART_BYTES`` of a block's cell twice.
@@ -168,6 +169,37 @@ class SignatureTree:
         return a[keep], b[keep], over[keep]
 
 
+def tree_pairs(sizes: np.ndarray, maps: list[bytes], label: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """What :meth:`SignatureTree.pairs` gives, by a tree for each width of bitmaps.
+    Sizes that link are less than twice apart, so beside a width only the next one
+    matters, folded; else the shortest text's width would blur all others."""
+    wide = np.array([len(m) for m in maps])
+    found = []
+    for w in np.unique(wide).tolist():
+        own = wide == w
+        some = np.flatnonzero(own | ((wide == 2 * w) & (sizes * percent <= 100 * sizes[own].max())))
+        if len(some) > 1:
+            a, b, over = SignatureTree(sizes[some], [maps[k] for k in some.tolist()], label[some]).pairs(percent)
+            ok = own[some[a]] | own[some[b]]
+            found.append((some[a[ok]], some[b[ok]], over[ok]))
+    z = np.zeros(0, np.int64)
+    return tuple(map(np.concatenate, zip(*found, strict=True))) if found else (z, z, z)
+
+
+def hub_pairs(sizes: np.ndarray, maps: list[bytes], percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """The pairs with the first place whose bound reaches the threshold."""
+    wide = np.array([len(m) for m in maps])
+    found = [np.zeros(0, np.int64)]
+    for w in (wide[0] // 2, wide[0], wide[0] * 2):
+        some = np.append(0, 1 + np.flatnonzero(wide[1:] == w))
+        if len(some) > 1:
+            tree = SignatureTree(sizes[some], [maps[k] for k in some.tolist()], np.arange(len(some)))
+            place = np.argsort(tree.order)
+            found.append(some[tree.order[tree.kept(0, np.full(len(some) - 1, place[0]), place[1:], percent)[1]]])
+    found = np.concatenate(found)
+    return np.zeros(len(found), np.int64), found
+
+
 class Groups:
     """Union-find over labels."""
 
@@ -299,13 +331,10 @@ def _candidates(members: DataFrame, percent: int, deals: int) -> DataFrame:
         for task, node, n, maps, label, star in _tasks_of(group, "task", "n", "bits", "label", "star"):
             if (label == label[0]).all():
                 continue
-            tree = SignatureTree(n, maps, label)
             if star[0]:
-                place = np.argsort(tree.order)
-                x, y, _ = tree.kept(0, np.full(len(node) - 1, place[0]), place[1:], percent)
-                x, y = tree.order[x], tree.order[y]
+                x, y = hub_pairs(n, maps, percent)
             else:
-                x, y, over = tree.pairs(percent)
+                x, y, over = tree_pairs(n, maps, label, percent)
                 chosen = forest(x, y, node, label, over)
                 if len(chosen) < len(x):
                     named = node[np.unique(np.concatenate((x, y)))]
@@ -405,22 +434,44 @@ def _most_common(x: np.ndarray, y: np.ndarray) -> int:
     return both + min(int(v[0]) - int(np.bitwise_count(m).sum()) for v, m in ((x, a), (y, b)))
 
 
-def _closed(named: DataFrame, found: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
-    """a, b: the links that join groups inside each task, fewer than its members.
-    named: task, node; found: node, label."""
+def _mixed(named: DataFrame, found: DataFrame) -> DataFrame:
+    """task, node, label of the tasks that hold several labels."""
     labelled = named.join(found, "node", "left").select("task", "node", F.coalesce("label", "node").alias("label"))
     mixed = labelled.groupBy("task").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("task")
-    rest = staged(labelled.join(mixed, "task"), "rest")
+    return staged(labelled.join(mixed, "task"), "mixed")
+
+
+def _together(rest: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, exact: bool) -> DataFrame:
+    """deal, unit, node, label, tokens: what the tasks of ``rest`` need of their nodes."""
     wanted = staged(rest.groupBy("node", "label").agg(F.collect_list("task").alias("units")), "wanted")
     values = -(-rest.count() // max(1, wanted.count())) + 4
-    deals = _deals(nodes.join(rest, "node"), F.col("n") * 8 + 64)
-    members = _shipped(docs, nodes, wanted, values, size, True)
+    deals = _deals(nodes.join(rest, "node"), F.col("n") * (8 if exact else 1) + 64)
+    return _shipped(docs, nodes, wanted, values, size, exact).withColumn("deal", F.pmod(F.xxhash64("unit"), F.lit(deals)))
+
+
+def _narrowed(rest: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
+    """task, node: members that finer bitmaps still find in pairs of different labels."""
+
+    def narrow(group: pa.Table) -> pa.Table:
+        tasks, left = [], []
+        for task, node, label, packed in _tasks_of(group, "unit", "label", "tokens"):
+            sizes = np.array([int.from_bytes(x[:8], "little") for x in packed])
+            found = node[np.unique(np.concatenate(tree_pairs(sizes, [x[8:] for x in packed], label, percent)[:2]))]
+            tasks.append(np.full(len(found), task))
+            left.append(found)
+        return pa.table({"task": _flat(tasks), "node": _flat(left)})
+
+    return _together(rest, docs, nodes, size, False).groupBy("deal").applyInArrow(narrow, "task long, node long")
+
+
+def _closed(rest: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, percent: int) -> DataFrame:
+    """a, b: the links that join groups inside each task, fewer than its members."""
 
     def close(group: pa.Table) -> pa.Table:
         left, right = [], []
         for _, node, label, packed in _tasks_of(group, "unit", "label", "tokens"):
             sets = [np.frombuffer(x, np.uint64) for x in packed]
-            x, y, over = SignatureTree(np.array([len(t) for t in sets]), [bitmap(t, 4) for t in sets], label).pairs(percent)
+            x, y, over = tree_pairs(np.array([len(t) for t in sets]), [bitmap(t, 4) for t in sets], label, percent)
             order = np.argsort(-over, kind="stable")
             groups = Groups(label)
             for a, b in zip(x[order].tolist(), y[order].tolist(), strict=True):
@@ -432,7 +483,7 @@ def _closed(named: DataFrame, found: DataFrame, docs: DataFrame, nodes: DataFram
                         break
         return pa.table({"a": pa.array(left, pa.int64()), "b": pa.array(right, pa.int64())})
 
-    return members.withColumn("deal", F.pmod(F.xxhash64("unit"), F.lit(deals))).groupBy("deal").applyInArrow(close, "a long, b long")
+    return _together(rest, docs, nodes, size, True).groupBy("deal").applyInArrow(close, "a long, b long")
 
 
 def _cells(large: DataFrame, percent: int) -> DataFrame:
@@ -468,6 +519,9 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: b
     slim = nodes.select("node", "n", "bits")
     blocks = staged(_blocks(nodes), "blocks")
 
+    if percent <= 50:
+        raise ValueError("sets that link must be less than twice as large as each other: percent above 50")
+
     # first round: small blocks whole, of large ones only pairs with the hub
     parts = F.ceil(F.col("k") / PART)
     large = blocks.filter(F.col("k") > STAR)
@@ -494,10 +548,17 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: b
         found = components(links)
         named = named.unionByName(more.filter("a = b").select("task", F.col("a").alias("node")))
 
-    # last round: what bitmaps can't tell, by the sets themselves
-    named = named.join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
-    if named.groupBy("task").agg((F.min("label") != F.max("label")).alias("mixed")).filter("mixed").take(1):
-        found = components(links.unionByName(staged(_closed(named.drop("label"), found, rows, nodes, size, percent), "links")))
+    # last round: what coarse bitmaps can't tell, by finer ones, then by the sets themselves
+    rest = _mixed(named, found)
+    if rest.take(1):
+        left = staged(_narrowed(rest, rows, nodes, size, percent), "named")
+        rest = _mixed(left, found)
+        if rest.take(1):
+            # nodes that tasks connect travel once, to one task if they fit
+            stars = rest.groupBy("task").agg(F.min("node").alias("a")).join(rest, "task").select("a", F.col("node").alias("b"))
+            whole = components(stars).withColumnRenamed("label", "block").join(rest.select("node", "label").distinct(), "node").join(slim, "node")
+            tasks = staged(_cells(whole, percent).select("task", "node", "label"), "tasks")
+            found = components(links.unionByName(staged(_closed(tasks, rows, nodes, size, percent), "links")))
 
     groups = sketches.filter("node is not null").select("node", "doc_id").join(found, "node", "left").withColumn("label", F.coalesce("label", "node"))
     smallest = groups.groupBy("label").agg(F.min("doc_id").alias("component_id"))
