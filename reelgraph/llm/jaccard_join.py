@@ -160,10 +160,11 @@ class SignatureTree:
         ok = (np.minimum(high[a], high[b]) >= least) & ~((first[a] == last[a]) & (first[b] == last[b]) & (first[a] == first[b]))
         a, b, least = a[ok], b[ok], least[ok]
         over = [np.zeros(0, np.int64)]
-        for at in range(0, len(a), 16384):
-            x, y = a[at : at + 16384], b[at : at + 16384]
+        step = max(16, (2 << 20) // (8 * rows.shape[1]))
+        for at in range(0, len(a), step):
+            x, y = a[at : at + step], b[at : at + step]
             common = np.bitwise_count(rows[x] & rows[y]).sum(axis=1, dtype=np.int64)
-            over.append(np.minimum(slack[x], slack[y]) + common - least[at : at + 16384])
+            over.append(np.minimum(slack[x], slack[y]) + common - least[at : at + step])
         over = np.concatenate(over)
         keep = over >= 0
         return a[keep], b[keep], over[keep]
