@@ -306,14 +306,22 @@ def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
     return np.sort(np.array([r["token"] % 2**64 for r in rows], np.uint64))
 
 
-def _blocks(nodes: DataFrame) -> DataFrame:
+def _blocks(nodes: DataFrame, percent: int) -> DataFrame:
     """block, node, k (members), least (smallest member) for nodes that share a
-    first token; equal blocks once."""
-    postings = nodes.select("node", F.explode("first").alias("token"))
-    shared = postings.groupBy("token").agg(F.count("*").alias("k"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("h"), F.min("node").alias("least"), F.max("node").alias("most")).filter("k > 1")
+    first token; equal blocks once. A member of a block of two or three is left out
+    if its size is too far from the others' for a link."""
+    postings = nodes.select("node", "n", F.explode("first").alias("token"))
+    n = (F.count("*").alias("k"), F.sum("n").alias("sum_n"), F.min("n").alias("min_n"), F.max("n").alias("max_n"))
+    shared = postings.groupBy("token").agg(*n, F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("h"), F.min("node").alias("least"), F.max("node").alias("most")).filter("k > 1")
     # tokens with the same nodes (by count, sum of hashes and ends) are one block
-    kept = shared.groupBy("k", "h", "least", "most").agg(F.min("token").alias("token"))
-    return postings.join(kept.select("token", "k", "least"), "token").select(F.col("token").alias("block"), "node", "k", "least")
+    kept = shared.groupBy("k", "h", "least", "most", "sum_n", "min_n", "max_n").agg(F.min("token").alias("token"))
+    near = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
+    low, high = F.col("min_n"), F.col("max_n")
+    mid = F.col("sum_n") - low - high
+    fit = F.when(F.col("k") == 2, near(low, high)).when(F.col("k") == 3, near(low, mid) | near(mid, high)).otherwise(True)
+    own = F.when(F.col("k") == 3, ((F.col("n") == low) & near(low, mid)) | ((F.col("n") == high) & near(mid, high)) | ((F.col("n") != low) & (F.col("n") != high)) | near(low, high)).otherwise(True)
+    kept = kept.filter(fit).select("token", "k", "least", "sum_n", "min_n", "max_n")
+    return postings.join(kept, "token").filter(own).select(F.col("token").alias("block"), "node", "k", "least")
 
 
 def _deals(rows: DataFrame, size) -> int:
@@ -518,7 +526,7 @@ def near_documents(docs: DataFrame, percent: int = 90, size: int = 3, digests: b
     whole = F.struct("doc_id", "th", "n", "first", "bits")
     nodes = staged(sketches.filter("node is not null").groupBy("node").agg(F.min_by(whole, F.struct("doc_id", "th")).alias("w")).select("node", "w.*"), "nodes")
     slim = nodes.select("node", "n", "bits")
-    blocks = staged(_blocks(nodes), "blocks")
+    blocks = staged(_blocks(nodes, percent), "blocks")
 
     if percent <= 50:
         raise ValueError("sets that link must be less than twice as large as each other: percent above 50")
