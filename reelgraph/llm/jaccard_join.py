@@ -48,7 +48,7 @@ from pyspark.sql import types as T
 from ..runtime import discard, prepare, staged, table
 from .common import NULL_ID, restored
 from .components import components
-from .textnum import LOWER, U, byte_sums, flatten, runs_hash, slices, spans_hash, starts_within, words
+from .textnum import LOWER, U, byte_sums, flatten, mix, runs_hash, slices, spans_hash, starts_within, words
 
 #: From how many first places on a token goes late, and how many tokens may.
 LATE, MOST_LATE = 24, 200_000
@@ -56,7 +56,9 @@ LATE, MOST_LATE = 24, 200_000
 STAR = 48
 FANOUT = 8
 #: Nodes, and bytes of their sets, of a block's cell; larger blocks are dealt in cells.
-PART, PART_BYTES = 1024, 4 << 20
+PART, PART_BYTES = 512, 4 << 20
+#: Most bytes of postings that one task puts in order.
+BUCKET_BYTES = 32 << 20
 #: Bytes that one call of a Python worker gets, about.
 DEAL_BYTES = 4 << 20
 #: Ids (8 bytes each) that a broadcast of candidate documents may hold.
@@ -306,22 +308,83 @@ def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
     return np.sort(np.array([r["token"] % 2**64 for r in rows], np.uint64))
 
 
+def _packed_postings(nodes: DataFrame, buckets: int) -> DataFrame:
+    """bucket, postings: for each batch of nodes and bucket of tokens, three rows of
+    64-bit values (token, node, n). Packed, they take the same bytes at any number
+    of partitions."""
+
+    def pack(batches):
+        for batch in batches:
+            first = batch.column(2)
+            tokens = first.flatten().to_numpy(zero_copy_only=False)
+            sizes = np.diff(first.offsets.to_numpy())
+            rows = np.stack((tokens, np.repeat(batch.column(0).to_numpy(), sizes), np.repeat(batch.column(1).to_numpy(), sizes)))
+            bucket = (tokens.view(np.uint64) % U(buckets)).astype(np.int64)
+            order = np.argsort(bucket, kind="stable")
+            rows, bucket = rows[:, order], bucket[order]
+            own, cut = np.unique(bucket, return_index=True)
+            cut = np.append(cut, len(bucket)).tolist()
+            for at in range(0, len(own), 4096):
+                some = range(at, min(at + 4096, len(own)))
+                yield pa.RecordBatch.from_arrays([pa.array(own[at : at + 4096]), pa.array([np.ascontiguousarray(rows[:, cut[k] : cut[k + 1]]).tobytes() for k in some], pa.binary())], ["bucket", "postings"])
+
+    return nodes.select("node", "n", "first").mapInArrow(pack, "bucket long, postings binary")
+
+
+def _unpacked(column) -> np.ndarray:
+    return np.concatenate([np.frombuffer(x, np.int64).reshape(3, -1) for x in column.to_pylist()], axis=1)
+
+
 def _blocks(nodes: DataFrame, percent: int) -> DataFrame:
     """block, node, k (members), least (smallest member) for nodes that share a
-    first token; equal blocks once. A member of a block of two or three is left out
-    if its size is too far from the others' for a link."""
-    postings = nodes.select("node", "n", F.explode("first").alias("token"))
-    n = (F.count("*").alias("k"), F.sum("n").alias("sum_n"), F.min("n").alias("min_n"), F.max("n").alias("max_n"))
-    shared = postings.groupBy("token").agg(*n, F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("h"), F.min("node").alias("least"), F.max("node").alias("most")).filter("k > 1")
-    # tokens with the same nodes (by count, sum of hashes and ends) are one block
-    kept = shared.groupBy("k", "h", "least", "most", "sum_n", "min_n", "max_n").agg(F.min("token").alias("token"))
-    near = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
-    low, high = F.col("min_n"), F.col("max_n")
-    mid = F.col("sum_n") - low - high
-    fit = F.when(F.col("k") == 2, near(low, high)).when(F.col("k") == 3, near(low, mid) | near(mid, high)).otherwise(True)
-    own = F.when(F.col("k") == 3, ((F.col("n") == low) & near(low, mid)) | ((F.col("n") == high) & near(mid, high)) | ((F.col("n") != low) & (F.col("n") != high)) | near(low, high)).otherwise(True)
-    kept = kept.filter(fit).select("token", "k", "least", "sum_n", "min_n", "max_n")
-    return postings.join(kept, "token").filter(own).select(F.col("token").alias("block"), "node", "k", "least")
+    first token; equal blocks once. A member is left out if its size is too far from
+    all others' for a link. A bucket that holds more than BUCKET_BYTES, by a token
+    that very many sets share, goes through aggregations and joins instead, which
+    Spark splits."""
+    total = nodes.select(F.sum(F.size("first")).cast("long")).first()[0] or 0
+    buckets = max(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-24 * total // DEAL_BYTES))
+    packed = _packed_postings(nodes, buckets)
+    hot = [r["bucket"] for r in packed.groupBy("bucket").agg(F.sum(F.length("postings")).alias("size")).filter(F.col("size") > BUCKET_BYTES).select("bucket").collect()]
+
+    def gather(group: pa.Table) -> pa.Table:
+        token, node, n = _unpacked(group["postings"])
+        order = np.lexsort((node, n, token))
+        token, node, n = token[order], node[order], n[order]
+        fits = (token[1:] == token[:-1]) & (100 * n[:-1] >= percent * n[1:])
+        keep = np.append(fits, False) | np.insert(fits, 0, False) if len(token) else fits
+        token, node = token[keep], node[keep]
+        order = np.lexsort((node, token))
+        token, node = token[order], node[order]
+        head = np.flatnonzero(np.append(True, token[1:] != token[:-1])) if len(token) else np.zeros(0, np.int64)
+        k = np.diff(np.append(head, len(token)))
+        out: dict[str, list] = {c: [] for c in ("block", "part", "k", "h", "least", "most", "members")}
+        if len(head):
+            marks = np.add.reduceat(mix(node.view(np.uint64)), head).view(np.int64)
+            least, most = node[head], node[head + k - 1]
+            # tokens with the same nodes (by count, sum of hashes and ends) are one block
+            once = np.unique(np.stack((k, marks, least, most)), axis=1, return_index=True)[1]
+            for j in np.sort(once).tolist():
+                for part, at in enumerate(range(int(head[j]), int(head[j] + k[j]), 4096)):
+                    values = (token[head[j]], part, k[j], marks[j], least[j], most[j], node[at : min(at + 4096, int(head[j] + k[j]))])
+                    for c, v in zip(out, values, strict=True):
+                        out[c].append(v)
+        kinds = dict.fromkeys(out, pa.int64()) | {"members": pa.list_(pa.int64())}
+        return pa.table({c: pa.array(v, kinds[c]) for c, v in out.items()})
+
+    some = packed.filter(~F.col("bucket").isin(hot)) if hot else packed
+    rows = some.groupBy("bucket").applyInArrow(gather, "block long, part long, k long, h long, least long, most long, members array<long>")
+    rows = staged(rows, "blocks")
+    kept = rows.filter("part = 0").groupBy("k", "h", "least", "most").agg(F.min("block").alias("block")).select("block")
+    found = rows.join(kept, "block", "left_semi").select("block", F.explode("members").alias("node"), "k", "least")
+    if hot:
+        found = found.unionByName(_hot_blocks(nodes.select("node", "n", F.explode("first").alias("token")).filter(F.pmod(F.col("token").cast("decimal(20,0)") + F.when(F.col("token") < 0, F.lit(2**64).cast("decimal(20,0)")).otherwise(0), F.lit(buckets).cast("decimal(20,0)")).cast("long").isin(hot))))
+    return found
+
+
+def _hot_blocks(postings: DataFrame) -> DataFrame:
+    shared = postings.groupBy("token").agg(F.count("*").alias("k"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("h"), F.min("node").alias("least"), F.max("node").alias("most")).filter("k > 1")
+    kept = shared.groupBy("k", "h", "least", "most").agg(F.min("token").alias("token"))
+    return postings.join(kept.select("token", "k", "least"), "token").select(F.col("token").alias("block"), "node", "k", "least")
 
 
 def _deals(rows: DataFrame, size) -> int:
@@ -392,8 +455,9 @@ def _shipped(docs: DataFrame, nodes: DataFrame, wanted: DataFrame, values: int,
                     node += [wanted_here[k]] * len(units[k])
                     own += [label[k]] * len(units[k])
                     tokens += [x.tobytes() if exact else len(x).to_bytes(8, "little") + bitmap(x, 4)] * len(units[k])
-                for at in range(0, len(unit), 1024):
-                    to = slice(at, at + 1024)
+                step = max(1, (4 << 20) // max(map(len, tokens), default=1))
+                for at in range(0, len(unit), step):
+                    to = slice(at, at + step)
                     yield pa.RecordBatch.from_arrays([pa.array(unit[to], pa.int64()), pa.array(node[to], pa.int64()), pa.array(own[to], pa.int64()), pa.array(tokens[to], pa.binary())], ["unit", "node", "label", "tokens"])
 
     return some.select("text", "node", "label", "units").mapInArrow(sets, "unit long, node long, label long, tokens binary")
@@ -483,13 +547,12 @@ def _closed(rest: DataFrame, docs: DataFrame, nodes: DataFrame, size: int, perce
             x, y, over = tree_pairs(np.array([len(t) for t in sets]), [bitmap(t, 4) for t in sets], label, percent)
             order = np.argsort(-over, kind="stable")
             groups = Groups(label)
-            for a, b in zip(x[order].tolist(), y[order].tolist(), strict=True):
-                if groups.apart(a, b) and similar(sets[a], sets[b], percent):
-                    groups.join(a, b)
-                    left.append(int(node[a]))
-                    right.append(int(node[b]))
-                    if groups.left == 1:
-                        break
+            for at in range(0, len(order), 65536):
+                for a, b in zip(x[order[at : at + 65536]].tolist(), y[order[at : at + 65536]].tolist(), strict=True):
+                    if groups.left > 1 and groups.apart(a, b) and similar(sets[a], sets[b], percent):
+                        groups.join(a, b)
+                        left.append(int(node[a]))
+                        right.append(int(node[b]))
         return pa.table({"a": pa.array(left, pa.int64()), "b": pa.array(right, pa.int64())})
 
     return _together(rest, docs, nodes, size, True).groupBy("deal").applyInArrow(close, "a long, b long")

@@ -194,6 +194,7 @@ def test_rows_without_id_and_chains(make, monkeypatch):
     monkeypatch.setattr(jj, "STAR", 4)
     monkeypatch.setattr(jj, "PART", 3)
     monkeypatch.setattr(jj, "BROADCAST_IDS", 0)
+    monkeypatch.setattr(jj, "BUCKET_BYTES", 20_000)
     base = [f"w{k}" for k in range(50)]
     many = [(None, " ".join(base[d:] + [f"y{k}" for k in range(d)])) for d in range(0, 40, 1)] + [(None, f"z{k} " * 3 + f"q{k}") for k in range(160)] + [(7, " ".join(base))] * 3
     found = jj.near_documents(make(many), 90, 3).collect()
