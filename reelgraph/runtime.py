@@ -11,8 +11,16 @@ from pyspark.sql import DataFrame, SparkSession
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 
 
+#: Bytes of an Arrow batch that goes to a Python worker, at most.
+BATCH_BYTES = 4 << 20
+
+
 def prepare(spark: SparkSession) -> SparkSession:
-    """Let Python workers import this package when it was not shipped with --py-files."""
+    """Let Python workers import this package when it was not shipped with --py-files,
+    and bound the bytes of Arrow batches, which Spark counts in rows."""
+    most = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(spark.conf.get(most, str(2**31 - 1)).rstrip("b")) > BATCH_BYTES:
+        spark.conf.set(most, BATCH_BYTES)
     env = spark.sparkContext.environment
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if ROOT not in paths:
