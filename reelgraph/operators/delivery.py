@@ -12,6 +12,9 @@ from pyspark.sql import functions as F
 
 from ..functions.pixels import div
 
+#: Delivery functions of programs: (a stage's inputs, its parameters) -> what the
+#: stage gets. They are applied by the framework, between stages.
+DELIVERIES: dict[str, Callable[[list[DataFrame], dict], list[DataFrame]]] = {}
 _CUSTOM: dict[str, Callable[[DataFrame], DataFrame]] = {}
 
 
@@ -88,3 +91,73 @@ def every_other(events: DataFrame) -> DataFrame:
     """An example of a user's own dependency: frame i waits for frame i - 2 too."""
     w = Window.partitionBy("video_id").orderBy("pts")
     return events.select("video_id", F.col("pts").alias("delivery"), F.greatest("ready_ms", F.coalesce(F.lag("ready_ms", 2).over(w), "ready_ms")).alias("ready_ms"))
+
+
+# ---- between the stages of a program -----------------------------------------
+
+
+def between(name: str):
+    """Registers a delivery function that programs may name."""
+
+    def register(f: Callable[[list[DataFrame], dict], list[DataFrame]]):
+        DELIVERIES[name] = f
+        return f
+
+    return register
+
+
+@between("one_to_one")
+def _as_they_come(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    return inputs
+
+
+@between("pair")
+def _pairs(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    """One frame of pairs by pts in place of the first two inputs: px_0 and px_1.
+    Unmatched tails wait and are never handed over."""
+    a, b, *rest = inputs
+    left = a.select("pts", F.col("px").alias("px_0"))
+    return [left.join(b.select("pts", F.col("px").alias("px_1")), "pts"), *rest]
+
+
+@between("pair_outer")
+def _pairs_outer(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    """As pair, but a frame without its partner is handed over alone."""
+    a, b, *rest = inputs
+    both = a.select("pts", F.col("px").alias("px_0")).join(b.select("pts", F.col("px").alias("px_1")), "pts", "full")
+    return [both.select("pts", F.coalesce("px_0", "px_1").alias("px_0"), F.coalesce("px_1", "px_0").alias("px_1")), *rest]
+
+
+@between("run_of")
+def _runs(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    """Frames with the number of their run of ``n``, counted from the clip's start;
+    with ``whole`` only runs that are complete."""
+    n = int(params.get("n", 24))
+    out = [x.withColumn("unit", div(F.col("pts"), n)) if "pts" in x.columns else x for x in inputs]
+    if str(params.get("whole", "false")).lower() != "true":
+        return out
+    full = out[0].groupBy("video_id", "unit").agg(F.count_distinct("pts").alias("k")).filter(F.col("k") == n).drop("k")
+    return [out[0].join(full, ["video_id", "unit"], "left_semi"), *out[1:]]
+
+
+@between("split")
+def _split(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    """Units between cut-off markers, each of at most ``n`` frames. Without a column
+    ``marker`` the only markers are the units' own ends."""
+    first, n = inputs[0], int(params.get("n", 24))
+    if "marker" not in first.columns:
+        return [first.withColumn("unit", div(F.col("pts"), n)), *inputs[1:]]
+    chunks = first.groupBy("video_id", div(F.col("pts"), n).alias("__c")).agg(F.sum(F.col("marker").cast("long")).alias("__k"))
+    before = Window.partitionBy("video_id").orderBy("__c").rowsBetween(Window.unboundedPreceding, -1)
+    base = chunks.select("video_id", "__c", F.coalesce(F.sum("__k").over(before), F.lit(0)).alias("__base"))
+    inside = Window.partitionBy("video_id", "__c").orderBy("pts")
+    marked = first.withColumn("__c", div(F.col("pts"), n)).join(base, ["video_id", "__c"])
+    return [marked.withColumn("unit", F.xxhash64("__c", F.col("__base") + F.sum(F.col("marker").cast("long")).over(inside))).drop("__c", "__base"), *inputs[1:]]
+
+
+@between("by_scene")
+def _scenes(inputs: list[DataFrame], params: dict) -> list[DataFrame]:
+    """A unit is a scene; frames without one are not handed over."""
+    if "scene_id" not in inputs[0].columns:
+        raise ValueError("by_scene needs frames with scene_id: no stage before it finds scenes")
+    return [inputs[0].filter("scene_id is not null").withColumn("unit", F.col("scene_id")), *inputs[1:]]

@@ -124,6 +124,27 @@ def transcode(frames: DataFrame, gop: int, most_bits: int, steps: tuple[int, ...
     return chosen.select("video_id", "chunk_id", "c.step", "c.bits")
 
 
+def transcoded(frames: DataFrame, gop: int, most_bits: int, steps: tuple[int, ...] = (1, 2, 4, 8, 16)) -> DataFrame:
+    """The frames in the step that :func:`transcode` chooses for their chunk."""
+    chosen = transcode(frames, gop, most_bits, steps).select("video_id", "chunk_id", "step")
+    joined = chunked(frames, gop).join(chosen, ["video_id", "chunk_id"])
+    return joined.withColumn("px", F.transform("px", lambda v: div(v, F.col("step")))).drop("chunk_id")
+
+
+def single_output(segments: DataFrame) -> DataFrame:
+    """Segments as one output: each with its place, and its keyframe coded as a
+    difference from the last frame of the segment before, where there is one."""
+    w = Window.partitionBy("video_id").orderBy("chunk_id")
+    last = F.aggregate("blob", F.array().cast("array<bigint>"), lambda a, d: F.when(F.size(a) == 0, d).otherwise(F.zip_with(a, d, lambda x, y: x + y)))
+    ends = segments.select("video_id", F.col("chunk_id").alias("before_id"), last.alias("last"))
+    order = segments.select("video_id", "chunk_id", F.lag("chunk_id").over(w).alias("before_id"))
+    placed = stitched(segments).select("video_id", "chunk_id", "frame_offset")
+    joined = segments.join(order, ["video_id", "chunk_id"]).join(ends, ["video_id", "before_id"], "left").join(placed, ["video_id", "chunk_id"])
+    first = F.when(F.col("last").isNull(), F.col("blob")[0]).otherwise(F.zip_with(F.col("blob")[0], "last", lambda a, b: a - b))
+    blob = F.transform("blob", lambda x, i: F.when(i == 0, first).otherwise(x))
+    return joined.select("video_id", "chunk_id", "frame_offset", "first_pts", "n", "at", blob.alias("blob"), F.col("last").isNull().alias("keyframe"))
+
+
 # ---- drawing and blending ----------------------------------------------------
 
 

@@ -20,9 +20,13 @@ def put(frames: DataFrame, gop: int) -> DataFrame:
 
 
 def get(refs: DataFrame) -> DataFrame:
-    """Payload of the given references only."""
-    path = refs.select("path").first()
-    if path is None:
+    """Payload of the given references only; they may point to several stores, of
+    which there are as many as there were calls of :func:`put`."""
+    paths = sorted(r[0] for r in refs.select("path").distinct().collect())
+    if not paths:
         return refs.withColumn("px", F.array().cast("array<bigint>"))
-    payload = refs.sparkSession.read.parquet(path[0]).select("video_id", "chunk_id", "pts", "px")
-    return refs.join(payload, ["video_id", "chunk_id", "pts"])
+    stores = [refs.sparkSession.read.parquet(p).select(F.lit(p).alias("path"), "video_id", "chunk_id", "pts", "px") for p in paths]
+    payload = stores[0]
+    for more in stores[1:]:
+        payload = payload.unionByName(more)
+    return refs.join(payload, ["path", "video_id", "chunk_id", "pts"])

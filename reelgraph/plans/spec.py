@@ -18,6 +18,9 @@ SCHEMA = "stages array<struct<name:string,kind:string,delivery:string,params:map
 EDGE = re.compile(r"([a-z]+)(_[0-9]+)?")
 TYPES = ("frames", "chunks", "groups")
 OUTSIDE = ("input", "output")
+#: What an edge may say: whether its data is written to the store and read back, so
+#: that the stages on its two sides need not be alive at the same time.
+EDGE_PARAMS = {"materialize"}
 
 
 def endpoint(text: str) -> tuple[str, str, str]:
@@ -52,8 +55,12 @@ class PipelineSpec:
     def connect(self, src: str, dst: str, **params: str) -> PipelineSpec:
         return PipelineSpec(self.stages, (*self.streams, (src, dst, params)))
 
-    def problems(self, inputs: set[str] = frozenset()) -> list[tuple[str, str]]:
-        """(where, what) for each rule that the program breaks."""
+    def problems(self, inputs: set[str] = frozenset(), outputs: set[str] | None = None) -> list[tuple[str, str]]:
+        """(where, what) for each rule that the program breaks. Inputs and outputs
+        that a caller binds are checked against those that the program names."""
+        from ..operators.delivery import DELIVERIES
+        from . import stages as _built_in  # noqa: F401  registers the built-in stages
+
         out, names = [], [s.name for s in self.stages]
         out += [(n, "duplicate stage") for n in sorted({n for n in names if names.count(n) > 1})]
         for src, dst, _ in self.streams:
@@ -67,6 +74,12 @@ class PipelineSpec:
         if inputs:
             used = {endpoint(src)[0] for src, _, _ in self.streams if src.startswith("input")}
             out += [(n, "unbound input") for n in sorted(used - inputs)]
+        ends = {endpoint(dst)[0] for _, dst, _ in self.streams if dst.startswith("output")}
+        out += [(n, "unbound output") for n in sorted(ends - outputs)] if outputs is not None else []
+        out += [("program", "no output")] if self.streams and not ends else []
+        out += [(s.name, f"unknown kind {s.kind}") for s in self.stages if s.kind not in _STAGES]
+        out += [(s.name, f"unknown delivery {s.delivery}") for s in self.stages if s.delivery not in DELIVERIES]
+        out += [(f"{src} -> {dst}", f"unknown parameter {k}") for src, dst, params in self.streams for k in sorted(set(params) - EDGE_PARAMS)]
         level = self.levels()
         out += [(n, "in a cycle" if n in {endpoint(d)[0] for _, d, _ in self.streams} else "unreachable") for n in names if n not in level]
         return out
@@ -127,14 +140,32 @@ def stage(kind: str):
     return register
 
 
-def run(spec: PipelineSpec, inputs: dict[str, DataFrame]) -> dict[str, DataFrame]:
+def run(spec: PipelineSpec, inputs: dict[str, DataFrame], outputs: set[str] | None = None) -> dict[str, DataFrame]:
     """Binds the inputs and composes the stages in order of level; returns what
-    reaches each output. Nothing is executed: a stream with several consumers is
-    the same plan under each, which Spark's exchange reuse computes once."""
-    if found := spec.problems(set(inputs)):
+    reaches each output.
+
+    A stage never sees its inputs themselves but what its delivery function hands
+    over, so a dependency holds whatever the stage does. An edge with
+    ``materialize`` is written to the shared folder and read back; all others are
+    part of one plan, and a stream with several consumers is the same plan under
+    each, which Spark's exchange reuse computes once."""
+    from ..operators.delivery import DELIVERIES
+    from ..runtime import staged
+
+    if found := spec.problems(set(inputs), outputs):
         raise ValueError("; ".join(f"{a}: {b}" for a, b in found))
     level, made = spec.levels(), dict(inputs)
+    kept: dict[str, DataFrame] = {}
+
+    def through(src: str, params: dict) -> DataFrame:
+        if str(params.get("materialize", "false")).lower() != "true":
+            return made[endpoint(src)[0]]
+        if src not in kept:
+            kept[src] = staged(made[endpoint(src)[0]], "edge")
+        return kept[src]
+
     for s in sorted(spec.stages, key=lambda s: level[s.name]):
-        into = sorted((endpoint(dst)[1], endpoint(src)[0]) for src, dst, _ in spec.streams if endpoint(dst)[0] == s.name)
-        made[s.name] = _STAGES[s.kind](*[made[a] for _, a in into], **s.params)
-    return {endpoint(dst)[0]: made[endpoint(src)[0]] for src, dst, _ in spec.streams if dst.startswith("output")}
+        into = sorted(((endpoint(dst)[1], src, params) for src, dst, params in spec.streams if endpoint(dst)[0] == s.name), key=lambda x: x[:2])
+        delivered = DELIVERIES[s.delivery]([through(src, params) for _, src, params in into], s.params)
+        made[s.name] = _STAGES[s.kind](*delivered, **s.params)
+    return {endpoint(dst)[0]: through(src, params) for src, dst, params in spec.streams if dst.startswith("output")}

@@ -147,6 +147,12 @@ def q_app_keep(spark, d):
     return _app(spark, d, "keep")
 
 
+@query(f"WITH {FACES}, turned AS (SELECT pts, list_transform(px, lambda v: 255 - v) AS px FROM faces), {_coded('turned')}")
+def q_app_remap(spark, d):
+    """A filter by name, over an edge that is written and read back."""
+    return sp.run(sp.PipelineSpec.from_json(st.REMAP), {"input": faces(spark, d).select("video_id", "pts", "px")})["output"].select("chunk_id", "n", "bits")
+
+
 _SIDES = FACES + ", a AS (SELECT row_number() OVER (ORDER BY pts) - 1 AS pts, px FROM faces WHERE identity = 0), b AS (SELECT row_number() OVER (ORDER BY pts) - 1 AS pts, px FROM faces WHERE identity = 1)"
 _MIX = _SIDES + ", mixed AS (SELECT pts, list_transform(range(1, 65), lambda i: (a.px[i] * 50 + b.px[i] * 50) // 100) AS px FROM a JOIN b USING (pts))"
 

@@ -33,6 +33,62 @@ def test_spec_problems():
         sp.run(bad, {})
 
 
+def test_programs_name_what_exists():
+    one = sp.PipelineSpec((), ()).stage("a", "no_such_kind", "no_such_delivery").connect("input:frames_0", "a:frames_0", speed="1").connect("a:frames_0", "output:frames_0")
+    assert {"unknown kind no_such_kind", "unknown delivery no_such_delivery", "unknown parameter speed"} <= {what for _, what in one.problems({"input"})}
+    assert ("output", "unbound output") in sp.PipelineSpec.from_json(st.FILTER).problems({"input"}, set())
+    with pytest.raises(ValueError, match="no_such_delivery"):
+        sp.run(one, {"input": None})
+
+
+def test_programs_enforce_their_delivery(spark):
+    """A stage gets what its delivery function hands over, whatever the stage does."""
+
+    @dl.between("odd_only")
+    def odd(inputs, params):
+        return [inputs[0].filter(F.pmod("pts", F.lit(2)) == 1), *inputs[1:]]
+
+    frames = clip(spark, [(p, [p, p]) for p in range(7)])
+    program = sp.PipelineSpec((), ()).stage("f", "filter", "odd_only", by="adjust", offset="1").connect("input:frames_0", "f:frames_0", materialize="true").connect("f:frames_0", "output:frames_0")
+    assert rows(sp.run(program, {"input": frames})["output"], "pts", "px") == [(1, [2, 2]), (3, [4, 4]), (5, [6, 6])]
+    whole = sp.PipelineSpec((), ()).stage("e", "encode", "run_of", n="3", whole="true").connect("input:frames_0", "e:frames_0").connect("e:chunks_0", "output:chunks_0")
+    assert rows(sp.run(whole, {"input": frames})["output"], "chunk_id", "n") == [(0, 3), (1, 3)]
+    scenes = sp.PipelineSpec((), ()).stage("e", "encode", "by_scene").connect("input:frames_0", "e:frames_0").connect("e:chunks_0", "output:chunks_0")
+    with pytest.raises(ValueError, match="scene_id"):
+        sp.run(scenes, {"input": frames})
+    mix = sp.PipelineSpec((), ()).stage("m", "chroma_key", "pair", key="3", tolerance="0").connect("input_a:frames_0", "m:frames_0").connect("input_b:frames_0", "m:frames_1").connect("m:frames_0", "output:frames_0")
+    assert rows(sp.run(mix, {"input_a": frames, "input_b": clip(spark, [(3, [9, 8]), (4, [0, 0])])})["output"], "pts", "px") == [(3, [9, 8]), (4, [4, 4])]
+    outer = sp.PipelineSpec((), ()).stage("m", "blend", "pair_outer").connect("input_a:frames_0", "m:frames_0").connect("input_b:frames_0", "m:frames_1").connect("m:frames_0", "output:frames_0")
+    assert len(rows(sp.run(outer, {"input_a": frames, "input_b": clip(spark, [(9, [9, 8])])})["output"], "pts")) == 8
+
+
+def test_every_filter_is_a_stage(spark):
+    frames = clip(spark, [(p, list(range(p, p + 64))) for p in range(4)])
+    mask = ",".join(["100"] + ["0"] * 63)
+    for name, params, n, size in (("remap", {}, 4, 64), ("watermark", {"mask": mask}, 4, 64), ("downscale", {}, 4, 16), ("downscale", {"how": "nearest"}, 4, 16), ("retime", {}, 2, 64), ("transcode", {"n": "2", "most_bits": "900"}, 4, 64)):
+        program = sp.PipelineSpec((), ()).stage("f", "filter", by=name, **params).connect("input:frames_0", "f:frames_0").connect("f:frames_0", "output:frames_0")
+        found = sp.run(program, {"input": frames})["output"].collect()
+        assert (len(found), {len(r.px) for r in found}) == (n, {size}), name
+    coarse = fr.transcoded(frames, 2, 900)
+    limit = fr.transcode(frames, 2, 900)
+    assert rows(fr.frame_bits(coarse, 2).groupBy("video_id", "chunk_id").agg(F.sum("bits").alias("bits")), "chunk_id", "bits") == rows(limit, "chunk_id", "bits")
+
+
+def test_one_output_and_several_stores(spark):
+    from reelgraph.operators.store import get, put
+
+    frames = clip(spark, [(p, [p * 3, 200 - p]) for p in range(8)])
+    one = sorted(fr.single_output(fr.encode_segments(frames, 3)).collect(), key=lambda r: r.chunk_id)
+    assert [r.frame_offset for r in one] == [0, 3, 6] and [r.keyframe for r in one] == [True, False, False]
+    at, out = [0, 0], []
+    for d in (x for r in one for x in r.blob):
+        at = [a + b for a, b in zip(at, d, strict=True)]
+        out.append(at)
+    assert out == [[p * 3, 200 - p] for p in range(8)]
+    both = [put(cl.chunked(x, 3), 3) for x in (frames, clip(spark, [(0, [7]), (1, [8])]))]
+    assert get(both[0].unionByName(both[1])).count() == 10 and get(both[0].limit(0)).count() == 0
+
+
 def test_codec_edges(spark):
     frames = clip(spark, [(0, [5, 5]), (1, [9, 0]), (2, [9, 0]), (3, [255, 1]), (5, [0, 0])])
     coded = fr.encode_segments(frames, 3)
