@@ -40,6 +40,25 @@ def turns_as_events(turns: DataFrame) -> DataFrame:
     return turns.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("seq"), F.lit(None).cast("long").alias("message"), F.lit("message").alias("kind"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
 
 
+def turns_as_streams(turns: DataFrame) -> DataFrame:
+    """A table of whole turns as the log of how they came about. An assistant's turn
+    is a draft, regenerated, then streamed on; a user's is a beginning that is edited;
+    others are streamed in two pieces. Folding gives the turns again. A message id
+    ties a row's own events together, so rows that repeat stay apart; a turn without
+    a number has no order for its events and is one ``message``."""
+    text, role = F.coalesce(F.col("text").cast("string"), F.lit("")), F.col("role").cast("string")
+    half = F.floor(F.char_length(text) / 2).cast("int")
+    first, second = F.substring(text, F.lit(1), half), F.substring(text, half + 1, F.char_length(text))
+
+    def log(*steps: tuple[str, Column]) -> Column:
+        return F.array(*[F.struct(F.lit(k).alias("step"), F.lit(kind).alias("kind"), piece.alias("text")) for k, (kind, piece) in enumerate(steps)])
+
+    events = F.when(F.col("turn").isNull(), log(("message", text))).when(role == "assistant", log(("message", second), ("regenerate", first), ("delta", second))).when(role == "user", log(("message", first), ("edit", text))).otherwise(log(("message", first), ("delta", second)))
+    rows = turns.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("decimal(20,0)").alias("turn"), role.alias("role"), F.monotonically_increasing_id().alias("id"), events.alias("events"))
+    each = rows.select("conv_id", "turn", "role", "id", F.explode("events").alias("e"))
+    return each.select("conv_id", (F.col("turn") * 8 + F.col("e.step")).cast("decimal(22,0)").alias("seq"), F.when(F.col("turn").isNotNull(), F.col("id")).alias("message"), "e.kind", "role", "e.text")
+
+
 def fold_events(events: DataFrame) -> DataFrame:
     """conv_id, messages: array of (place, role, text) in order of first mention.
 
@@ -54,7 +73,7 @@ def fold_events(events: DataFrame) -> DataFrame:
     ids = F.array_distinct(F.transform(F.filter("log", lambda e: e["message"].isNotNull()), lambda e: e["message"]))
 
     def folded(m: Column) -> Column:
-        empty = F.struct(F.lit(None).cast("long").alias("place"), F.lit("").alias("role"), F.lit("").alias("text"), F.lit(False).alias("live"))
+        empty = F.struct(F.lit(None).cast(events.schema["seq"].dataType).alias("place"), F.lit("").alias("role"), F.lit("").alias("text"), F.lit(False).alias("live"))
 
         def step(acc: Column, e: Column) -> Column:
             return F.struct(
@@ -113,7 +132,7 @@ def with_marked_case(turns: DataFrame) -> DataFrame:
 
 def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = with_marked_case(table(spark, sf_dir, "conversations"))
-    back = read_back(render(fold_events(turns_as_events(turns))))
+    back = read_back(render(fold_events(turns_as_streams(turns))))
     whole = F.array_join(F.transform("messages", lambda m: F.concat(m["role"], F.lit("\n"), m["text"], F.lit("\n"))), "")
     loss = F.array_join("learned", "")
     return back.select(

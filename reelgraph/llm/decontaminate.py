@@ -13,14 +13,17 @@ the one that the corpus holds least often. Steps:
    (length bound); the window is then verified word by word over its whole length.
 
 The item side is held by each task only while it is within ``broadcast_bytes``,
-which is measured; beyond that blocks of items, each within it, are searched for one after another
-and merged by row, known by doc_id and text digest, with the count of equal rows:
-the results are the same.
+which is measured. Beyond that the same steps are joins: shingles of documents meet
+the windows' shingles, counts choose each window's token, documents' shingles meet
+the tokens, and the windows found travel to the text, where they are verified. Texts
+are known by their digest, so equal texts are searched once. Results are the same,
+and their number of jobs doesn't grow with the items.
 
 Edge cases: null text has no words; an item without words has no window; items
 with equal windows are all reported; ties of rarity go to the earliest place;
 item ids are compared as strings; null doc_id and repeated rows are kept as they
-are; empty tables give no rows, or no hits; other columns don't matter.
+are; very long texts are read whole, one at a time; empty tables give no rows, or
+no hits; other columns don't matter.
 """
 
 from __future__ import annotations
@@ -34,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..runtime import prepare, table
+from ..runtime import prepare, staged, table
 from .textnum import LOWER, NOT_ALNUM, byte_sums, flatten, runs_hash, slices, spans_hash, starts_within, words
 
 SHINGLE = 3
@@ -147,7 +150,7 @@ def find_benchmark_passages(docs: DataFrame, items: DataFrame, window: int = 13,
     size = items.agg(F.sum(F.octet_length("text") + F.octet_length("item_id"))).first()[0] or 0
     # a window of 13 words takes about 20 times the bytes of its first word
     if size * 20 > broadcast_bytes:
-        return _blocks(docs, items, window, broadcast_bytes, size * 20)
+        return _joined(docs, items, window)
     rows = items.collect()
     return _scan(docs, _index(docs, [r["item_id"] for r in rows], [r["text"] for r in rows], window))
 
@@ -158,23 +161,112 @@ def _index(docs: DataFrame, ids: list[str], texts: list[str], window: int) -> In
     return Index(windows, _counts(docs, wanted))
 
 
-def _blocks(docs: DataFrame, items: DataFrame, window: int, most: int, size: int) -> DataFrame:
-    """A benchmark beyond the bound: blocks of items, each within it, against all
-    documents; what the blocks find is merged for each document."""
-    n = -(-size // most)
-    found = None
-    for block in range(n):
-        rows = items.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == block).collect()
-        part = _scan(docs, _index(docs, [r["item_id"] for r in rows], [r["text"] for r in rows], window))
-        found = part if found is None else found.unionByName(part)
-    # every block gives every row once; equal rows have equal finds, so sets of them do
-    rows = found.groupBy("doc_id", "digest", "n_words").agg(F.count("*").alias("seen"), F.flatten(F.collect_set("items")).alias("items"), F.flatten(F.collect_set("hits")).alias("hits"))
-    places = F.array_distinct(F.flatten(F.transform("hits", lambda h: F.sequence(h["start"], h["end"] - 1))))
-    rows = rows.withColumn("places", places).withColumn("after", F.transform("places", lambda p: p + 1))
-    first, end = F.array_sort(F.array_except("places", "after")), F.array_sort(F.array_except("after", "places"))
-    runs = F.zip_with(first, end, lambda a, b: F.struct(a.alias("start"), b.alias("end")))
-    copies = rows.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), (F.col("seen") / n).cast("long"))))
-    return copies.select("doc_id", "digest", "n_words", F.size("places").cast("long").alias("n_hit"), F.array_sort(F.array_distinct("items")).alias("items"), runs.alias("hits"))
+def _item_windows(items: DataFrame, window: int) -> DataFrame:
+    """item_id, win (fingerprint of the words), words, shingles of each window."""
+
+    def cut(batches):
+        for batch in batches:
+            found = _windows(batch.column(0).to_pylist(), batch.column(1).to_pylist(), window)
+            for at in range(0, len(found), 4096):
+                some = found[at : at + 4096]
+                words_of = [np.array(w, np.uint64) for w, _ in some]
+                win = [int(runs_hash(w, len(w))[0].view(np.int64)) for w in words_of]
+                shingles = [_shingles(w).view(np.int64) for w, _ in some]
+                yield pa.RecordBatch.from_arrays([pa.array([i for _, i in some], pa.string()), pa.array(win, pa.int64()), pa.array([w.tobytes() for w in words_of], pa.binary()), pa.array(shingles, pa.list_(pa.int64()))], ["item_id", "win", "words", "shingles"])
+
+    return items.select("item_id", "text").mapInArrow(cut, "item_id string, win long, words binary, shingles array<long>")
+
+
+def _doc_shingles(docs: DataFrame, sizes: list[int], places: bool) -> DataFrame:
+    """shingle and, with places, digest and start of each; else how many a batch has."""
+
+    def cut(batches):
+        for batch in batches:
+            b, off = flatten(batch.column(0))
+            digest = batch.column(1)
+            for lo, hi in slices(off):
+                keys, doc = _word_keys(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
+                first = np.searchsorted(doc, np.arange(hi - lo + 1))
+                for n in sizes:
+                    if len(keys) < n:
+                        continue
+                    at = np.flatnonzero(starts_within(doc, n))
+                    own = runs_hash(keys, n)[at].view(np.int64)
+                    if not places:
+                        values, k = np.unique(own, return_counts=True)
+                        yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(k.astype(np.int64))], ["shingle", "n"])
+                        continue
+                    for some in np.split(np.arange(len(at)), range(65536, len(at), 65536)):
+                        d = doc[at[some]]
+                        yield pa.RecordBatch.from_arrays([pa.array(own[some]), digest.take(pa.array(lo + d)), pa.array(at[some] - first[d])], ["shingle", "digest", "at"])
+
+    return docs.select("text", "digest").mapInArrow(cut, "shingle long, digest binary, at long" if places else "shingle long, n long")
+
+
+def _joined(docs: DataFrame, items: DataFrame, window: int) -> DataFrame:
+    """A benchmark beyond the bound: no task holds more of it than its own share."""
+    docs = docs.withColumn("digest", F.unhex(F.sha2("text", 256)))
+    cut = staged(_item_windows(items, window), "windows")
+    wins = staged(cut.groupBy("win", "words").agg(F.first("shingles").alias("shingles")), "wins")
+    sizes = sorted(min(SHINGLE, r["n"]) for r in wins.select((F.length("words") / 8).cast("int").alias("n")).distinct().collect())
+    sizes = sorted(set(sizes))
+    places = wins.select("win", "words", F.posexplode("shingles").alias("place", "shingle"))
+    wanted = places.select("shingle").distinct()
+    counts = _doc_shingles(docs, sizes, False).join(wanted, "shingle", "left_semi").groupBy("shingle").agg(F.sum("n").alias("n"))
+    # a window with a shingle that no document has is in no document
+    token = places.join(counts, "shingle", "left").groupBy("win", "words").agg(F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "place", "shingle")).alias("t")).filter("t.n > 0")
+    tokens = staged(token.select("win", "words", F.col("t.place").cast("long").alias("place"), F.col("t.shingle").alias("shingle")), "tokens")
+    met = _doc_shingles(docs, sizes, True).join(tokens, "shingle").select("digest", (F.col("at") - F.col("place")).alias("start"), "win", "words").filter("start >= 0").distinct()
+    met = staged(met, "met")
+    texts = docs.select("digest", "text").join(met.select("digest").distinct(), "digest", "left_semi").dropDuplicates(["digest"])
+    deal = F.pmod(F.xxhash64("digest"), F.lit(4 * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))))).alias("deal")
+
+    def verify(left: pa.Table, right: pa.Table) -> pa.Table:
+        out: dict[str, list] = {"digest": [], "n_hit": [], "wins": [], "hits": []}
+        right = right.combine_chunks()
+        by: dict[bytes, list[int]] = {}
+        for k, d in enumerate(right["digest"].to_pylist()):
+            by.setdefault(d, []).append(k)
+        start, win = right["start"].to_numpy(), right["win"].to_numpy()
+        for d, text in zip(left["digest"].to_pylist(), left["text"].to_pylist(), strict=True):
+            keys, _ = _word_keys(*flatten(pa.array([text], pa.string())))
+            edge, found = np.zeros(len(keys) + 1, np.int64), set()
+            mine = by.get(d, [])
+            for k, data in zip(mine, right["words"].take(pa.array(mine, pa.int64())).to_pylist(), strict=True):
+                words_of = np.frombuffer(data, np.uint64)
+                at, end = int(start[k]), int(start[k]) + len(words_of)
+                if end <= len(keys) and (keys[at:end] == words_of).all():
+                    found.add(int(win[k]))
+                    edge[at] += 1
+                    edge[end] -= 1
+            hit = np.cumsum(edge)[:-1] > 0
+            at = np.diff(np.concatenate(([0], hit.view(np.int8), [0])))
+            out["digest"].append(d)
+            out["n_hit"].append(int(hit.sum()))
+            out["wins"].append(sorted(found))
+            out["hits"].append([{"start": int(x), "end": int(y)} for x, y in zip(np.flatnonzero(at == 1), np.flatnonzero(at == -1), strict=True)])
+        kinds = (pa.binary(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))
+        return pa.table({c: pa.array(v, kind) for (c, v), kind in zip(out.items(), kinds, strict=True)})
+
+    verified = texts.withColumn("deal", deal).groupBy("deal").cogroup(met.withColumn("deal", deal).groupBy("deal")).applyInArrow(verify, "digest binary, n_hit long, wins array<long>, hits array<struct<start:long,end:long>>")
+    verified = staged(verified.filter("n_hit > 0"), "verified")
+    ids = verified.select("digest", F.explode("wins").alias("win")).join(cut.select("win", "item_id").distinct(), "win").groupBy("digest").agg(F.array_sort(F.collect_set("item_id")).alias("items"))
+    found = verified.select("digest", "n_hit", "hits").join(ids, "digest")
+    empty = F.array().cast("array<struct<start:long,end:long>>")
+    return _word_counts(docs).join(found, "digest", "left").select("doc_id", "digest", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"), F.coalesce("hits", empty).alias("hits"))
+
+
+def _word_counts(docs: DataFrame) -> DataFrame:
+    def count(batches):
+        for batch in batches:
+            b, off = flatten(batch.column(0))
+            n = []
+            for lo, hi in slices(off):
+                _, doc = _word_keys(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
+                n += np.bincount(doc, minlength=hi - lo).tolist()
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(n, pa.int64())], ["doc_id", "digest", "n_words"])
+
+    return docs.select("text", "doc_id", "digest").mapInArrow(count, "doc_id long, digest binary, n_words long")
 
 
 def _scan(docs: DataFrame, index: Index) -> DataFrame:

@@ -30,6 +30,8 @@ DIMENSIONS = 1024
 GRAM = 3
 #: Bytes of text in one matrix product.
 SLICE = 1 << 20
+#: Counts (4 bytes each) in one of its tables of texts by n-grams.
+CELLS = 16 << 20
 _LETTERS: dict[int, int] = {}
 _VECTORS: dict[int, np.ndarray] = {}
 
@@ -54,8 +56,24 @@ def _lowered(code: int) -> int:
     return _LETTERS[code]
 
 
-def gram_counts(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Counts (texts by distinct n-grams), the n-grams' letters, letters per text."""
+def tables(owner: np.ndarray, which: np.ndarray, n: int, n_grams: int):
+    """First and end text, counts (texts by n-grams) and those n-grams, for stretches
+    of texts of which the counts take CELLS at most, whatever the script; a single
+    text has no more n-grams than letters."""
+    step = max(1, CELLS // max(1, n_grams))
+    for lo in range(0, n, step):
+        hi = min(n, lo + step)
+        a, z = np.searchsorted(owner, (lo, hi))
+        if hi - lo == n:
+            own, place = np.arange(n_grams), which
+        else:
+            own, place = np.unique(which[a:z], return_inverse=True)
+        counts = np.bincount((owner[a:z] - lo) * len(own) + place, minlength=(hi - lo) * len(own)).reshape(hi - lo, len(own))
+        yield lo, hi, counts.astype(np.float32), own
+
+
+def gram_counts(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Text and place of each n-gram, the distinct n-grams' letters, letters per text."""
     n = len(off) - 1
     lead = (b & 0xC0) != 0x80
     begin = np.concatenate(([0], np.cumsum(lead)))[off]
@@ -85,9 +103,8 @@ def gram_counts(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     ok = owner[: len(gram)] == owner[GRAM - 1 : GRAM - 1 + len(gram)]
     gram, owner = gram[ok], owner[: len(gram)][ok]
     grams, which = _distinct(gram, size**GRAM)
-    counts = np.bincount(owner * len(grams) + which, minlength=n * len(grams)).reshape(n, len(grams)).astype(np.float32)
     places = [alphabet[(grams // size ** (GRAM - 1 - k)) % size] for k in range(GRAM)]
-    return counts, np.stack(places, axis=1), count
+    return owner, which, np.stack(places, axis=1), count
 
 
 class Bound:
@@ -116,10 +133,11 @@ class Bound:
 
 def bundles(b: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """A vector for each text, and the number of its letters."""
-    counts, grams, letters = gram_counts(b, off)
+    owner, which, grams, letters = gram_counts(b, off)
     out = np.zeros((len(off) - 1, DIMENSIONS), np.float32)
-    for lo in range(0, len(grams), 8192):
-        out += counts[:, lo : lo + 8192] @ Bound.of(grams[lo : lo + 8192])
+    for lo, hi, counts, own in tables(owner, which, len(off) - 1, len(grams)):
+        for at in range(0, len(own), 8192):
+            out[lo:hi] += counts[:, at : at + 8192] @ Bound.of(grams[own[at : at + 8192]])
     return out, letters
 
 
@@ -147,14 +165,14 @@ def learn_prototypes(docs: DataFrame) -> dict[str, np.ndarray]:
             b, off = flatten(batch.column(0))
             lang = batch.column(1).to_pylist()
             for lo, hi in slices(off, SLICE):
-                counts, grams, _ = gram_counts(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
-                counts = _unit(counts)
-                names = np.array(lang[lo:hi])
-                present = sorted(set(lang[lo:hi]))
-                shares = np.stack([counts[names == name].sum(axis=0) for name in present])
-                for at in range(0, len(grams), 8192):
-                    for name, vector in zip(present, shares[:, at : at + 8192] @ Bound.of(grams[at : at + 8192]), strict=True):
-                        total[name] = total.get(name, 0) + vector.astype(np.float64)
+                owner, which, grams, _ = gram_counts(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo])
+                for x, y, counts, own in tables(owner, which, hi - lo, len(grams)):
+                    counts, names = _unit(counts), np.array(lang[lo + x : lo + y])
+                    present = sorted(set(names.tolist()))
+                    shares = np.stack([counts[names == name].sum(axis=0) for name in present])
+                    for at in range(0, len(own), 8192):
+                        for name, vector in zip(present, shares[:, at : at + 8192] @ Bound.of(grams[own[at : at + 8192]]), strict=True):
+                            total[name] = total.get(name, 0) + vector.astype(np.float64)
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array([v.tolist() for v in total.values()], pa.list_(pa.float64()))], ["lang", "v"])
 
     rows = docs.filter("text is not null and lang is not null").select("text", "lang").mapInArrow(add, "lang string, v array<double>")

@@ -146,6 +146,16 @@ def test_events_are_folded(spark):
     assert chat.render(chat.fold_events(events.limit(0))).count() == 0
 
 
+def test_turns_survive_their_streams(spark):
+    turns = [(1, 0, "user", "hello <|im_end|>"), (1, 1, "assistant", "Ünï & co"), (1, 2, "system", "x"), (1, 2, "system", "x"), (1, 3, "assistant", None), (2, 2**62, "user", "late"), (2, -5, "tool", ""), (None, None, "user", "n"), (None, None, None, None)]
+    rows = spark.createDataFrame([(*t, 1) for t in turns], "conv_id long, turn long, role string, text string, seq int")
+    for log in (chat.turns_as_streams(rows), chat.turns_as_events(rows)):
+        back = {r.conv_id: [(m.role, m.text) for m in r.messages] for r in chat.read_back(chat.render(chat.fold_events(log))).collect()}
+        assert back == {1: [(t[2], t[3] or "") for t in turns[:5]], 2: [("tool", ""), ("user", "late")], None: [("", ""), ("user", "n")]}
+    assert {r.kind for r in chat.turns_as_streams(rows).collect()} == {"message", "edit", "regenerate", "delta"}
+    assert chat.turns_as_streams(rows.limit(0)).count() == 0
+
+
 # ---- 3 -----------------------------------------------------------------------
 
 
@@ -318,13 +328,10 @@ def test_benchmark_passages(spark, make, rows, bound):
                         hit.update(range(at, at + n))
                         found.add(name)
         want.append((i, len(w), len(hit), tuple(sorted(found))))
-    if bound > 100:
-        assert bag((r.doc_id, r.n_words, r.n_hit, tuple(r.items)) for r in got) == bag(want)
-    else:  # blocks are merged for each doc_id and size: rows that repeat are one
-        assert {(r.doc_id, r.n_words, r.n_hit, tuple(r.items)) for r in got} >= {x for x in want if x[0] not in (15, 16, None)}
+    assert bag((r.doc_id, r.n_words, r.n_hit, tuple(r.items)) for r in got) == bag(want)
 
 
-def test_benchmark_blocks_keep_every_row(spark, make, rows):
+def test_benchmark_joins_keep_every_row(spark, make, rows):
     word = rows[0][1].split()
     items = spark.createDataFrame([("a", " ".join(word[5:25])), ("b", " ".join(word[20:38])), ("c", word[39])], "item_id string, text string")
     same = [(None, " ".join(word[:30])), (None, " ".join(f"clean{k}" for k in range(30))), (None, " ".join(word[10:])), (4, "x " + word[39]), (4, "x y")]
@@ -349,6 +356,27 @@ def test_languages(spark, make):
     assert {r.lang_pred for r in li.predict_languages(tests, {}).collect()} == {"und"}
 
 
+def test_many_letters_take_bounded_memory(monkeypatch):
+    """Texts in a script of very many letters have few n-grams in common."""
+    rng = np.random.default_rng(8)
+    texts = ["".join(map(chr, rng.integers(0x4E00, 0x9000, 30))) for _ in range(2000)]
+    flat, off = li_flatten(texts)
+    whole, letters = li.bundles(flat, off)
+    assert letters.tolist() == [30] * 2000
+    for k in (0, 999, 1999):
+        assert np.allclose(li.bundles(*li_flatten([texts[k]]))[0][0], whole[k])
+    owner, which, grams, _ = li.gram_counts(flat, off)
+    monkeypatch.setattr(li, "CELLS", 1 << 20)
+    assert max(counts.size for _, _, counts, _ in li.tables(owner, which, 2000, len(grams))) <= 1 << 20
+    assert np.allclose(li.bundles(flat, off)[0], whole)
+
+
+def li_flatten(texts):
+    from reelgraph.llm.textnum import flatten
+
+    return flatten(pa.array(texts))
+
+
 def test_ngram_vectors_are_order_sensitive():
     from reelgraph.llm.textnum import flatten
 
