@@ -17,11 +17,14 @@ BATCH_BYTES = 4 << 20
 
 def prepare(spark: SparkSession) -> SparkSession:
     """Let Python workers import this package when it was not shipped with --py-files,
-    and bound the bytes of Arrow batches, which Spark counts in rows."""
+    bound the bytes of Arrow batches, which Spark counts in rows, and have workers
+    give large arrays back to the system as soon as they are free."""
     most = "spark.sql.execution.arrow.maxBytesPerBatch"
     if int(spark.conf.get(most, str(2**31 - 1)).rstrip("b")) > BATCH_BYTES:
         spark.conf.set(most, BATCH_BYTES)
     env = spark.sparkContext.environment
+    for name, value in (("MALLOC_MMAP_THRESHOLD_", 4 << 20), ("MALLOC_TRIM_THRESHOLD_", 16 << 20), ("MALLOC_ARENA_MAX", 2), ("ARROW_DEFAULT_MEMORY_POOL", "system")):
+        env.setdefault(name, str(value))
     paths = [p for p in env.get("PYTHONPATH", "").split(os.pathsep) if p]
     if ROOT not in paths:
         env["PYTHONPATH"] = os.pathsep.join([*paths, ROOT])
