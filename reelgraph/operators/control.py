@@ -6,8 +6,6 @@ of one list come in the order of a column ``i`` from 0.
 
 from __future__ import annotations
 
-import heapq
-
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -55,23 +53,52 @@ def prebound_schedule(tasks: DataFrame, workers: int) -> DataFrame:
 
 
 def list_schedule(tasks: DataFrame, group: str, workers: int) -> DataFrame:
-    """The next task goes to the worker that is free first (the lowest on ties).
-
-    One job after the other in its group: that is bounded by the job's tasks; for
-    a job too large for a task :func:`wave_schedule` is the distributed form."""
-
-    def assign(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("i")
-        free = [(0, w) for w in range(workers)]
-        start, who = [], []
-        for work in pdf["work_ms"].tolist():
-            at, w = heapq.heappop(free)
-            start.append(at)
-            who.append(w)
-            heapq.heappush(free, (at + work, w))
-        return pd.DataFrame({group: pdf[group], "task_id": pdf["task_id"], "worker": who, "start_ms": start, "finish_ms": pdf["work_ms"] + start})
-
-    return tasks.select(group, "task_id", "i", "work_ms").groupBy(group).applyInPandas(assign, f"{group} long, task_id long, worker long, start_ms long, finish_ms long")
+    """The next task goes to the worker that is free first (the lowest on ties), and
+    starts once that worker is free, the task has arrived and the task that it waits
+    for has ended.
+
+    tasks: group, task_id, i (order, from 0), work_ms; where they have ``after_i``
+    (the place of the task waited for, before its own; -1: none) or ``arrive_ms``,
+    these hold too. One job is folded inside its row, by built-in expressions, so it
+    is bounded by the job's tasks; for a job too large for a row
+    :func:`wave_schedule` is the distributed form."""
+    for name, default in (("after_i", -1), ("arrive_ms", 0)):
+        if name not in tasks.columns:
+            tasks = tasks.withColumn(name, F.lit(default))
+    wide = [F.col(c).cast("long").alias(c) for c in ("i", "task_id", "work_ms", "after_i", "arrive_ms")]
+    jobs = tasks.select(group, F.struct(*wide).alias("t")).groupBy(group).agg(F.sort_array(F.collect_list("t")).alias("list"))
+    zero = F.lit(0).cast("long")
+    empty = F.struct(F.array_repeat(zero, workers).alias("free"), F.array().cast("array<struct<task_id:bigint,worker:bigint,start_ms:bigint,finish_ms:bigint>>").alias("done"))
+
+    def step(acc: Column, t: Column) -> Column:
+        at = F.array_min(acc["free"])
+        who = F.array_position(acc["free"], at).cast("long") - 1
+        waited = F.when(t["after_i"] >= 0, F.element_at(acc["done"], F.greatest(t["after_i"], zero).cast("int") + 1)["finish_ms"]).otherwise(zero)
+        start = F.greatest(at, t["arrive_ms"], waited)
+        done = F.struct(t["task_id"].alias("task_id"), who.alias("worker"), start.alias("start_ms"), (start + t["work_ms"]).alias("finish_ms"))
+        free = F.transform(acc["free"], lambda f, k: F.when(k == who, start + t["work_ms"]).otherwise(f))
+        return F.struct(free.alias("free"), F.concat(acc["done"], F.array(done)).alias("done"))
+
+    return jobs.select(group, F.explode(F.aggregate("list", empty, step, lambda acc: acc["done"])).alias("d")).select(group, "d.*")
+
+
+def stage_tasks(chunks: DataFrame, group: str, shares: dict[str, int]) -> DataFrame:
+    """A task for each stage of each chunk: task_id, chunk_id, level, stage, work_ms
+    (of the chunk's work the stage's percent) and after (the same chunk's task one
+    stage before, -1 for the first)."""
+    parts = F.array(*[F.struct(F.lit(k).cast("long").alias("level"), F.lit(name).alias("stage"), div(F.col("work_ms") * percent, 100).alias("work_ms")) for k, (name, percent) in enumerate(shares.items())])
+    task = F.col("chunk_id") * len(shares) + F.col("p.level")
+    return chunks.select(group, "chunk_id", F.explode(parts).alias("p")).select(group, task.alias("task_id"), "chunk_id", "p.level", "p.stage", "p.work_ms", F.when(F.col("p.level") > 0, task - 1).otherwise(-1).alias("after"))
+
+
+def policy_schedule(tasks: DataFrame, group: str, workers: int, policy: str) -> DataFrame:
+    """List schedule of tasks that wait for each other, by a policy: ``overall`` runs
+    the widest stage first, the longest tasks of it before others; ``first_frame``
+    takes the earliest chunk as far as it goes before the next one starts."""
+    order = {"overall": ["level", F.desc("work_ms"), "task_id"], "first_frame": ["chunk_id", "level", "task_id"]}[policy]
+    placed = ordered(tasks, group, order)
+    before = placed.select(group, F.col("task_id").alias("after"), F.col("i").alias("after_i"))
+    return list_schedule(placed.join(before, [group, "after"], "left").withColumn("after_i", F.coalesce("after_i", F.lit(-1))), group, workers)
 
 
 def ordered(tasks: DataFrame, group: str, order: list[Column | str]) -> DataFrame:
@@ -126,6 +153,35 @@ def pace(waves: DataFrame, workers: int, chunk_ms: int, phi_pct: int = 90) -> Da
     return waves.groupBy("video_id").applyInPandas(loop, "video_id long, wave long, start_ms long, end_ms long, sleep_ms long")
 
 
+def adaptive_pace(waves: DataFrame, chunk_ms: int, least: int = 1, most: int = 1000) -> DataFrame:
+    """As many workers in each wave as keep the output just ahead of the deadline.
+
+    waves: video_id, i (chunk), work_ms. Chunk i must be ready by the first chunk's
+    finish plus i chunk lengths. Wave by wave, the next one gets the workers whose
+    chunks play as long as its work is expected to take, which is the longest of the
+    wave before: more after slow chunks, fewer after quick ones, and none is started
+    before its deadline needs it. Gives video_id, wave, first, workers, start_ms,
+    end_ms, late_ms. A wave's start needs the one before it, so this is a loop over
+    one video's chunks."""
+
+    def loop(pdf: pd.DataFrame) -> pd.DataFrame:
+        work = pdf.sort_values("i")["work_ms"].tolist()
+        out, at, first, wave, longest, ready = [], 0, 0, 0, work[0], None
+        while first < len(work):
+            n = 1 if ready is None else max(least, min(most, -(-longest // chunk_ms)))
+            mine = work[first : first + n]
+            if ready is not None:
+                at = max(at, ready + first * chunk_ms - max(longest, chunk_ms))
+            end = at + max(mine)
+            ready = work[0] if ready is None else ready
+            late = max(0, max(at + w - (ready + (first + k) * chunk_ms) for k, w in enumerate(mine)))
+            out.append((pdf["video_id"].iloc[0], wave, first, len(mine), at, end, late))
+            at, first, wave, longest = end, first + len(mine), wave + 1, max(mine)
+        return pd.DataFrame(out, columns=["video_id", "wave", "first", "workers", "start_ms", "end_ms", "late_ms"])
+
+    return waves.select("video_id", "i", "work_ms").groupBy("video_id").applyInPandas(loop, "video_id long, wave long, first long, workers long, start_ms long, end_ms long, late_ms long")
+
+
 def stage_latency(calls: DataFrame) -> DataFrame:
     """Latency of one call (no face) or two: fixed range plus the portable hash."""
     from ..functions.pixels import jitter

@@ -74,27 +74,36 @@ def q_list_schedule(spark, d):
     return ct.list_schedule(ct.ordered(cl.job_tasks(prepare(spark), d), "job_id", ["task_id"]), "job_id", 4)
 
 
-_JOB = TASKS + ", jt AS (SELECT *, task_id % 3 AS level, task_id // 3 AS pts FROM tasks)"
+#: Percent of a chunk's work that each stage of the policies' program takes.
+SHARES = {"decode": 40, "filter": 100, "encode": 60}
+_JOB = TASKS + ", jt AS (SELECT job_id, task_id * 3 + level AS task_id, task_id AS chunk_id, level, work_ms * share // 100 AS work_ms FROM tasks, (VALUES (0, 40), (1, 100), (2, 60)) AS s(level, share))"
 
 
-def _policy(order: str) -> str:
-    return f"WITH RECURSIVE {_JOB}, o AS (SELECT *, row_number() OVER (PARTITION BY job_id ORDER BY {order}) - 1 AS i FROM jt), {_greedy('o', 'job_id')} SELECT job_id, max(finish_ms)::BIGINT AS completion_ms, max(finish_ms) FILTER (task_id < 3)::BIGINT AS first_frame_ms FROM listed GROUP BY 1"
-
-
-def _by_policy(spark, d, order: list) -> DataFrame:
-    tasks = cl.job_tasks(prepare(spark), d).withColumn("level", F.pmod("task_id", F.lit(3))).withColumn("pts", div(F.col("task_id"), 3))
-    done = ct.list_schedule(ct.ordered(tasks, "job_id", order), "job_id", 4)
+def _policy(order: str, workers: int = 4) -> str:
+    zero = "[" + ", ".join(["0::BIGINT"] * workers) + "]"
+    return f"""WITH RECURSIVE {_JOB}, p AS (SELECT *, row_number() OVER (PARTITION BY job_id ORDER BY {order}) - 1 AS i FROM jt),
+o AS (SELECT p.*, coalesce(q.i, -1) AS after_i FROM p LEFT JOIN p q ON q.job_id = p.job_id AND q.task_id = p.task_id - 1 AND p.level > 0),
+step AS (SELECT job_id, -1::BIGINT AS i, {zero} AS free, []::BIGINT[] AS ended, 0::BIGINT AS task_id, 0::BIGINT AS finish_ms FROM (SELECT DISTINCT job_id FROM o)
+UNION ALL SELECT s.job_id, t.i, list_transform(range(1, {workers + 1}), lambda j: CASE WHEN j = list_position(s.free, list_min(s.free)) THEN t.work_ms + greatest(list_min(s.free), CASE WHEN t.after_i >= 0 THEN s.ended[t.after_i + 1] ELSE 0 END) ELSE s.free[j] END),
+ list_append(s.ended, t.work_ms + greatest(list_min(s.free), CASE WHEN t.after_i >= 0 THEN s.ended[t.after_i + 1] ELSE 0 END)), t.task_id,
+ t.work_ms + greatest(list_min(s.free), CASE WHEN t.after_i >= 0 THEN s.ended[t.after_i + 1] ELSE 0 END) FROM step s JOIN o t ON t.job_id = s.job_id AND t.i = s.i + 1)
+SELECT job_id, max(finish_ms)::BIGINT AS completion_ms, max(finish_ms) FILTER (task_id < 3)::BIGINT AS first_frame_ms FROM step WHERE i >= 0 GROUP BY 1"""
+
+
+def _by_policy(spark, d, policy: str) -> DataFrame:
+    chunks = cl.job_tasks(prepare(spark), d).withColumnRenamed("task_id", "chunk_id")
+    done = ct.policy_schedule(ct.stage_tasks(chunks, "job_id", SHARES), "job_id", 4, policy)
     return done.groupBy("job_id").agg(F.max("finish_ms").alias("completion_ms"), F.max(F.when(F.col("task_id") < 3, F.col("finish_ms"))).alias("first_frame_ms"))
 
 
 @query(_policy("level, work_ms DESC, task_id"))
 def q_policy_overall(spark, d):
-    return _by_policy(spark, d, ["level", F.desc("work_ms"), "task_id"])
+    return _by_policy(spark, d, "overall")
 
 
-@query(_policy("pts, level DESC, task_id"))
+@query(_policy("chunk_id, level, task_id"))
 def q_policy_first_frame(spark, d):
-    return _by_policy(spark, d, ["pts", F.desc("level"), "task_id"])
+    return _by_policy(spark, d, "first_frame")
 
 
 def _waves(source: str, workers: str | int, by: str = "", name: str = "ws") -> str:

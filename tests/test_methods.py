@@ -131,6 +131,36 @@ def test_list_schedule_bound(spark, sf):
     assert done.filter("end < longest or end < work / 4 or end > work / 4 + 0.75 * longest").count() == 0
 
 
+def test_tasks_wait_for_what_they_need(spark):
+    tasks = spark.createDataFrame([(0, k, k, w, a, r) for k, (w, a, r) in enumerate([(10, -1, 0), (5, 0, 0), (7, -1, 30), (1, 2, 0)])], "job long, task_id long, i long, work_ms long, after_i long, arrive_ms long")
+    assert rows(ct.list_schedule(tasks, "job", 2), "task_id", "worker", "start_ms", "finish_ms") == [(0, 0, 0, 10), (1, 1, 10, 15), (2, 0, 30, 37), (3, 1, 37, 38)]
+    assert ct.list_schedule(tasks.limit(0), "job", 2).count() == 0
+
+
+def test_policies(spark, sf):
+    """No task starts before the one it waits for has ended; the first-frame policy
+    has its first frame earlier, the other one ends earlier over all jobs."""
+    chunks = cl.job_tasks(spark, sf).withColumnRenamed("task_id", "chunk_id")
+    tasks = ct.stage_tasks(chunks, "job_id", {"decode": 40, "filter": 100, "encode": 60})
+    for policy in ("overall", "first_frame"):
+        done = ct.policy_schedule(tasks, "job_id", 4, policy)
+        ended = done.select("job_id", F.col("task_id").alias("after"), F.col("finish_ms").alias("ready"))
+        assert done.join(tasks.select("job_id", "task_id", "after"), ["job_id", "task_id"]).join(ended, ["job_id", "after"]).filter("start_ms < ready").count() == 0
+    both = q.QUERIES["q_policy_overall"](spark, sf).join(q.QUERIES["q_policy_first_frame"](spark, sf).toDF("job_id", "c", "f"), "job_id")
+    assert both.filter("f > first_frame_ms").count() == 0 and both.filter("f < first_frame_ms").count() > 0
+
+
+def test_workers_follow_the_work(spark):
+    work = [1000] * 20 + [5000] * 40 + [1000] * 40
+    waves = spark.createDataFrame([(0, i, w) for i, w in enumerate(work)], "video_id long, i long, work_ms long")
+    found = sorted(ct.adaptive_pace(waves, 1000).collect(), key=lambda r: r.wave)
+    assert sum(r.workers for r in found) == 100 and [r.first for r in found] == [sum(x.workers for x in found[:k]) for k in range(len(found))]
+    assert {r.workers for r in found} == {1, 5}
+    assert all(a.end_ms <= b.start_ms for a, b in zip(found, found[1:]))
+    even = ct.adaptive_pace(waves.filter("i < 20"), 1000).agg(F.max("workers"), F.max("late_ms")).first()
+    assert tuple(even) == (1, 0)
+
+
 def test_pacing_without_sleep_is_the_wave_schedule(spark):
     waves = spark.createDataFrame([(0, w, 10 + w, 10) for w in range(4)], "video_id long, wave long, longest long, first_work long")
     assert rows(ct.pace(waves, 2, 100, 0), "start_ms") == [(0,), (10,), (21,), (33,)]
