@@ -56,11 +56,13 @@ LATE, MOST_LATE = 24, 200_000
 STAR = 48
 FANOUT = 8
 #: Nodes, and bytes of their sets, of a block's cell; larger blocks are dealt in cells.
-PART, PART_BYTES = 512, 4 << 20
+PART, PART_BYTES = 1024, 4 << 20
 #: Most bytes of postings that one task puts in order.
 BUCKET_BYTES = 32 << 20
 #: Bytes that one call of a Python worker gets, about.
 DEAL_BYTES = 4 << 20
+#: Bytes of text that are hashed at once.
+SLICE = 512 << 10
 #: Ids (8 bytes each) that a broadcast of candidate documents may hold.
 BROADCAST_IDS = 2_000_000
 #: Pairs that one unit verifies, about.
@@ -280,7 +282,7 @@ def _sets(docs: DataFrame, size: int, percent: int, late: np.ndarray) -> DataFra
         for batch in batches:
             b, off = flatten(batch.column(2))
             n, node, first, bits = [], [], [], []
-            for lo, hi in slices(off):
+            for lo, hi in slices(off, SLICE):
                 for tokens in shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size):
                     n.append(len(tokens))
                     node.append(node_of(tokens) if len(tokens) else None)
@@ -298,7 +300,7 @@ def _late_tokens(docs: DataFrame, size: int, percent: int) -> np.ndarray:
     def count(batches):
         for batch in batches:
             b, off = flatten(batch.column(0))
-            for lo, hi in slices(off):
+            for lo, hi in slices(off, SLICE):
                 sets = shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size)
                 values, n = np.unique(np.concatenate([first_tokens(x, percent, none) for x in sets]), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(n.astype(np.int64))], ["token", "k"])
@@ -445,7 +447,7 @@ def _shipped(docs: DataFrame, nodes: DataFrame, wanted: DataFrame, values: int,
             b, off = flatten(batch.column(0))
             wanted_here, label, units = (batch.column(k).to_pylist() for k in (1, 2, 3))
             seen: set[int] = set()
-            for lo, hi in slices(off):
+            for lo, hi in slices(off, SLICE):
                 node, own, tokens, unit = [], [], [], []
                 for k, x in enumerate(shingle_sets(b[off[lo] : off[hi]], off[lo : hi + 1] - off[lo], size), lo):
                     if wanted_here[k] in seen or node_of(x) != wanted_here[k]:
