@@ -24,6 +24,8 @@ from reelgraph.runtime import prepare, staged, table
 
 #: Score from which a document is rejected.
 TOXIC = 0.7
+#: Rows (of an id and a digest, about 100 bytes) that a broadcast may hold.
+BROADCAST_ROWS = 500_000
 #: Near copies in the pipeline: words in a shingle, percent of likeness.
 WORDS, PERCENT = 5, 80
 
@@ -57,11 +59,18 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     document of which nothing is left goes, unless it was empty before."""
     prepare(spark)
     found = remove_repeated_bytes(docs, whole_characters=True).filter("n_removed > 0")
-    cut = found.select(F.col("doc_id").alias("__cut_id"), F.col("kept").cast("string").alias("__kept"), F.lower(F.hex("digest")).alias("__digest")).dropDuplicates(["__cut_id", "__digest"])
-    joined = docs.join(cut, F.col("doc_id").eqNullSafe(F.col("__cut_id")) & (F.sha2(F.col("text"), 256) == F.col("__digest")), "left")
-    text = F.coalesce("__kept", "text")
+    cut = staged(found.select(F.col("doc_id").alias("__cut_id"), F.col("kept").cast("string").alias("__kept"), F.lower(F.hex("digest")).alias("__digest")).dropDuplicates(["__cut_id", "__digest"]), "cut")
+    ids = cut.select("__cut_id", "__digest")
+    same = F.col("doc_id").eqNullSafe(F.col("__cut_id")) & (F.sha2(F.col("text"), 256) == F.col("__digest"))
+    if ids.count() <= BROADCAST_ROWS:  # then only the texts that change are shuffled
+        whole = docs.join(F.broadcast(ids), same, "left_anti")
+        touched = docs.join(F.broadcast(ids), same, "left_semi").join(cut, same)
+    else:
+        joined = docs.join(cut, same, "left")
+        whole, touched = joined.filter("__kept is null").select(docs.columns), joined.filter("__kept is not null")
+    text = F.col("__kept")
     columns = [text.alias("text") if c == "text" else F.char_length(text).cast("long").alias("n_chars") if c == "n_chars" else F.col(c) for c in docs.columns]
-    return joined.filter(F.col("__kept").isNull() | (F.char_length("__kept") > 0)).select(columns)
+    return whole.unionByName(touched.filter(F.char_length("__kept") > 0).select(columns))
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
