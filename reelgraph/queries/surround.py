@@ -39,11 +39,11 @@ def q_scene_range_join(spark, d, whole=False):
 
 
 @query(f"""WITH {EVENTS}, a AS (SELECT video_id, event_id, ts FROM ev WHERE event_type = 'purchase'), b AS (SELECT video_id, event_id, ts FROM ev WHERE event_type = 'click')
-SELECT a.video_id, a.event_id, coalesce((SELECT max(b.event_id) FROM b WHERE b.video_id = a.video_id AND b.event_id < a.event_id), -1)::BIGINT AS before FROM a""")
+SELECT a.video_id, a.event_id, coalesce((SELECT arg_max(b.event_id, (b.ts, b.event_id)) FROM b WHERE b.video_id = a.video_id AND (b.ts, b.event_id) < (a.ts, a.event_id)), -1)::BIGINT AS before FROM a""")
 def q_asof_frames(spark, d):
-    """The nearest earlier click of each purchase, in one pass over both."""
+    """The nearest click of each purchase that was not later, in one pass over both."""
     events = cl.clip_events(spark, d).filter("event_type in ('purchase', 'click')")
-    w = Window.partitionBy("video_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1)
+    w = Window.partitionBy("video_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     seen = F.last(F.when(F.col("event_type") == "click", F.col("event_id")), ignorenulls=True).over(w)
     return events.withColumn("before", F.coalesce(seen, F.lit(-1).cast("long"))).filter("event_type = 'purchase'").select("video_id", "event_id", "before")
 

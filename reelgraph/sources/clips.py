@@ -9,16 +9,26 @@ from ..functions.pixels import div
 from ..runtime import table
 
 
-def number_rows(df: DataFrame, lead: str, order: list[str], name: str = "pts") -> DataFrame:
-    """Numbers all rows from 0 in the order of ``lead``, then ``order``, without
-    one task over all of them: rows are counted by ``lead``, the counts' running
-    sum (one row for each value of ``lead``) is joined back, and only the rows of
-    one value are ordered together."""
-    counts = df.groupBy(lead).agg(F.count("*").alias("__n"))
-    before = Window.orderBy(lead).rowsBetween(Window.unboundedPreceding, -1)
-    offsets = counts.select(F.col(lead).alias("__lead"), F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__base"))
-    inside = F.row_number().over(Window.partitionBy(lead).orderBy(*order)) - 1
-    return df.join(offsets, df[lead].eqNullSafe(F.col("__lead"))).withColumn(name, (F.col("__base") + inside).cast("long")).drop("__lead", "__base")
+def number_rows(df: DataFrame, lead: str, order: list[str], name: str = "pts", step: int = 1 << 14) -> DataFrame:
+    """Numbers all rows from 0 in the order of ``lead``, then ``order``, whose first
+    column is a whole number.
+
+    No task orders more than one cell: the rows of one value of lead whose first order
+    column lies in one stretch of ``step`` values. Cells are counted, their counts
+    summed up inside each value of lead, and those of lead over its values, of which
+    only one row each is put in order."""
+    cell = F.floor(F.col(order[0]) / step)
+    counts = df.groupBy(F.col(lead).alias("__lead"), cell.alias("__cell")).agg(F.count("*").alias("__n"))
+    totals = counts.groupBy(F.col("__lead").alias("__of")).agg(F.sum("__n").alias("__all"))
+    before = lambda w: w.rowsBetween(Window.unboundedPreceding, -1)
+    bases = totals.select("__of", F.coalesce(F.sum("__all").over(before(Window.orderBy("__of"))), F.lit(0)).alias("__base"))
+    inner = F.coalesce(F.sum("__n").over(before(Window.partitionBy("__lead").orderBy("__cell"))), F.lit(0))
+    offsets = counts.select("__lead", "__cell", inner.alias("__inner")).join(bases, F.col("__lead").eqNullSafe(F.col("__of"))).drop("__of")
+    offsets = offsets.withColumnRenamed("__cell", "__its")
+    celled = df.withColumn("__cell", cell)
+    inside = F.row_number().over(Window.partitionBy(lead, "__cell").orderBy(*order)) - 1
+    joined = celled.join(offsets, celled[lead].eqNullSafe(F.col("__lead")) & celled["__cell"].eqNullSafe(F.col("__its")))
+    return joined.withColumn(name, (F.col("__base") + F.col("__inner") + inside).cast("long")).drop("__lead", "__its", "__cell", "__base", "__inner")
 
 
 def millis(ts: Column) -> Column:

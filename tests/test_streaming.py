@@ -21,7 +21,41 @@ def folder(spark, sf, tmp_path_factory):
 def test_windows(spark, sf, folder):
     assert live.drained(live.tumbling(live.read_events(spark, folder)), "s_tumbling").count() == 29
     assert live.drained(live.sessions(live.read_events(spark, folder)), "s_sessions").count() == 578
-    assert live.drained(live.sliding(live.read_events(spark, folder)), "s_sliding").count() > 0
+    batch = live.sliding(spark.read.parquet(folder).withColumn("at", F.col("ts").cast("timestamp")))
+    got = {(r.start, r.n) for r in live.drained(live.sliding(live.read_events(spark, folder)), "s_sliding").collect()}
+    every = {(r.start, r.n) for r in batch.collect()}
+    # all windows that the watermark has closed, each as in the batch form
+    assert got <= every and len(every) - len(got) <= 2
+
+
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    """Files in order of arrival; a row older than the watermark that an earlier batch
+    has put into effect changes nothing, and the query's progress says so."""
+    events = spark.createDataFrame([(1, "2024-01-01 00:10:00"), (2, "2024-01-02 00:00:00"), (3, "2024-01-02 00:30:00"), (4, "2024-01-01 00:20:00"), (5, "2024-01-03 00:00:00")], "event_id long, ts string").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    path = str(tmp_path / "late")
+    for k, some in enumerate(("event_id <= 2", "event_id = 3", "event_id = 4", "event_id = 5")):
+        events.filter(some).coalesce(1).write.mode("append").parquet(path)
+    stream = live.tumbling(live.read_events(spark, path, 1), "1 hour")
+    query = stream.writeStream.format("memory").queryName("s_late").outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    dropped = sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+    assert dropped == 1
+    assert sorted((str(r.start)[:13], r.n) for r in spark.table("s_late").collect()) == [("2024-01-01 00", 1), ("2024-01-02 00", 2)]
+
+
+def test_eager_batches_equal_the_barrier(spark, folder, tmp_path):
+    """Many small batches, each as soon as its file is there, and one batch over all:
+    the same output, the first of it earlier."""
+    several = str(tmp_path / "several")
+    spark.read.parquet(folder).repartition(4, "event_id").write.parquet(several)
+    outs, counts = {}, {}
+    for name, files in (("eager", 1), ("barrier", None)):
+        got: list = []
+        stream = live.read_events(spark, several, files).select("event_id", "user_id")
+        live.each_batch(stream, lambda batch, n, got=got: got.append({r.event_id for r in batch.collect()}), str(tmp_path / name)).awaitTermination()
+        outs[name], counts[name] = set().union(*got), [len(x) for x in got if x]
+    assert outs["eager"] == outs["barrier"] and len(outs["eager"]) == 1000
+    assert len(counts["eager"]) == 4 and len(counts["barrier"]) == 1 and counts["eager"][0] < 1000
 
 
 def test_resent_commands_count_once(spark, folder):
