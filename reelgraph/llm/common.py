@@ -1,6 +1,8 @@
 """Documents dealt into shards of bounded size, and repeated window minima.
 
-Shards are a pure function of doc_id, so a lost task reads the same shard again.
+Shards are a pure function of doc_id and text, so a lost task reads the same shard
+again and rows of one doc_id (or of none) don't all meet in one; only rows equal in
+both do.
 Both repeat removers find their candidates here: the windows of one length whose
 smallest inner fingerprint occurs more than once in the corpus. Equal windows
 have equal minima, so no repeat is missed, and all else is left out early.
@@ -30,8 +32,8 @@ def shard_count(docs: DataFrame, text: str = "text", size: int = SHARD_BYTES) ->
 
 def sharded(docs: DataFrame, n: int) -> DataFrame:
     """shard, doc_id, text without nulls; other columns are left behind."""
-    doc = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    return docs.select(F.pmod(F.xxhash64(doc), F.lit(n)).cast("int").alias("shard"), doc.alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    doc, text = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)), F.coalesce(F.col("text").cast("string"), F.lit(""))
+    return docs.select(F.pmod(F.xxhash64(doc, text), F.lit(n)).cast("int").alias("shard"), doc.alias("doc_id"), text.alias("text"))
 
 
 def restored(col: str = "doc_id"):

@@ -2,7 +2,7 @@
 
 Way through Spark:
 
-1. Documents go by doc_id into shards (one exchange of the text for all passes);
+1. Documents go by doc_id and text into shards (one exchange of the text for all passes);
    whole-text copies are found by digest and only the first takes part further.
 2. Windows of ``length`` words whose smallest inner fingerprint occurs once in
    the corpus are left out (:mod:`common`).
@@ -18,9 +18,9 @@ Way through Spark:
 Words are compared by 64-bit fingerprints.
 
 Edge cases: null text has no words; null doc_id comes first in order; rows of one
-doc_id are ordered by text and rows that repeat are later copies; texts of fewer
-words than ``length`` are never changed; an empty table gives no rows; further
-columns don't matter.
+doc_id are ordered by shard and then by text, and rows that repeat are later
+copies; texts of fewer words than ``length`` are never changed; an empty table
+gives no rows; further columns don't matter.
 """
 
 from __future__ import annotations
@@ -116,7 +116,7 @@ def remove_earlier_passages(docs: DataFrame, length: int = 20, shards: int | Non
     def search(group: pa.Table) -> pa.Table:
         if group["bucket"][0].as_py() >= n:
             return group
-        group = group.sort_by([("doc", "ascending"), ("row", "ascending"), ("start", "ascending")])
+        group = group.sort_by([(x, "ascending") for x in ("doc", "shard", "row", "start")])
         index = FMIndex([np.frombuffer(x, np.uint64) for x in group["words"].to_pylist()])
         hit = index.earlier(length)
         marks = [np.packbits(hit[a : z - length + 1]).tobytes() for a, z in zip(index.begins.tolist(), index.ends.tolist(), strict=True)]

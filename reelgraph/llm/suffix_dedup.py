@@ -2,7 +2,7 @@
 
 Way through Spark:
 
-1. Documents are dealt by doc_id into shards of about 2 MB; that exchange of the
+1. Documents are dealt by doc_id and text into shards of about 2 MB; that exchange of the
    text is used by all three passes below. Whole-text copies are found by digest
    first, and only the first of them takes part further.
 2. Shards report the minima of their windows (:mod:`common`); windows whose
