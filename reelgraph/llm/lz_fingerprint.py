@@ -17,6 +17,7 @@ don't matter.
 from __future__ import annotations
 
 import hashlib
+from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
@@ -30,6 +31,9 @@ from .textnum import U, mix, powers
 SIZE = 64
 #: Ranges whose first ids may be broadcast.
 MOST_RANGES = 1 << 20
+#: Texts drawn for each range of an id of very many rows, and characters of each.
+DRAWN = 16
+LEAD = 256
 _BASE = 0xA24BAED4963EE407
 
 
@@ -135,11 +139,11 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).mapInArrow(each, "doc_id long, fingerprint string")
 
 
-def place_among(value: Column, splits: list[int]) -> Column:
+def place_among(value: Column, splits: list, kind: str = "bigint") -> Column:
     """How many of the ascending splits are at most value, by binary search."""
     if not splits:
         return F.lit(0)
-    bounds = F.lit(splits).cast("array<bigint>")
+    bounds = F.lit(splits).cast(f"array<{kind}>")
     steps = F.sequence(F.lit(1), F.lit(len(splits).bit_length() + 1))
 
     def halve(acc: Column, _: Column) -> Column:
@@ -151,22 +155,48 @@ def place_among(value: Column, splits: list[int]) -> Column:
     return F.aggregate(steps, F.struct(F.lit(0).alias("lo"), F.lit(len(splits)).alias("hi")), halve, lambda acc: acc["lo"])
 
 
+def _ranged(rows: DataFrame, n: int) -> DataFrame:
+    """shard, doc_id, text: about n ranges of rows in order of doc_id and text.
+
+    An id that several quantiles fall on fills several ranges, so its rows are
+    divided by text, at beginnings of texts drawn by hash; what is drawn decides
+    only how even the ranges are.
+    """
+    found = Counter(int(x) for x in rows.stat.approxQuantile("doc_id", [k / n for k in range(1, n)], 1 / (8 * n))) if n > 1 else Counter()
+    place = place_among(F.col("doc_id"), sorted(found))
+    heavy = {v: k for v, k in found.items() if k > 1}
+    if not heavy:
+        return rows.select(place.cast("long").alias("shard"), "doc_id", "text")
+    most = rows.filter(F.col("doc_id").isin(list(heavy)))
+    every = max(1, most.count() // (sum(heavy.values()) * DRAWN))
+    drawn = most.filter(F.pmod(F.xxhash64("text"), F.lit(every)) == 0).select("doc_id", F.substring("text", 1, LEAD).alias("lead")).distinct()
+    inside, leads = F.lit(0), defaultdict(list)
+    for doc_id, lead in drawn.collect():
+        leads[doc_id].append(lead)
+    for doc_id, some in leads.items():
+        step = max(1, len(some) // heavy[doc_id])
+        cuts = sorted(some)[step::step]
+        if not cuts:
+            continue
+        inside = F.when(F.col("doc_id") == doc_id, place_among(F.col("text"), cuts, "string")).when(place == sorted(found).index(doc_id) + 1, F.lit(len(cuts) + 1)).otherwise(inside)
+    return rows.select((place.cast("long") * MOST_RANGES + inside).alias("shard"), "doc_id", "text")
+
+
 def edited_documents(docs: DataFrame) -> DataFrame:
     """Fingerprints of each text, of its edited text, and their likenesses.
 
-    Documents go, in order of doc_id, into ranges of about 2 MB; a range also
-    gets the first document of the next one (of the first one, after the last).
-    The driver holds one number for each range.
+    Documents go, in order of doc_id and text, into ranges of about 2 MB; a range
+    also gets the first document of the next one (of the first one, after the
+    last). The driver holds a few numbers for each range.
     """
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     n = shard_count(docs)
-    splits = sorted({int(x) for x in rows.stat.approxQuantile("doc_id", [k / n for k in range(1, n)], 1 / (8 * n))}) if n > 1 else []
-    dealt = rows.select(place_among(F.col("doc_id"), splits).alias("shard"), "doc_id", "text")
+    dealt = _ranged(rows, n)
     firsts = sorted((r["shard"], r["doc_id"]) for r in dealt.groupBy("shard").agg(F.min("doc_id").alias("doc_id")).collect())
-    after = [(here[0], there[1]) for here, there in zip(firsts, firsts[1:] + firsts[:1], strict=True)]
-    wanted = docs.sparkSession.createDataFrame(after, "shard int, doc_id long")
-    # one row of two numbers for each range: broadcast while they are few
-    heads = rows.join(F.broadcast(wanted) if len(after) <= MOST_RANGES else wanted, "doc_id").groupBy("shard").agg(F.min("text").alias("text"))
+    after = [(here[0], *there) for here, there in zip(firsts, firsts[1:] + firsts[:1], strict=True)]
+    wanted = docs.sparkSession.createDataFrame(after, "before long, shard long, doc_id long")
+    # one row of three numbers for each range: broadcast while they are few
+    heads = dealt.join(F.broadcast(wanted) if len(after) <= MOST_RANGES else wanted, ["shard", "doc_id"]).groupBy(F.col("before").alias("shard")).agg(F.min("text").alias("text"))
 
     def each(left: pa.Table, right: pa.Table) -> pa.Table:
         ids, texts = left["doc_id"].to_pylist(), left["text"].to_pylist()

@@ -126,6 +126,24 @@ def test_frequent_passages_travel_by_window(make, monkeypatch):
     assert bag((r.doc_id, r.n_words, r.n_removed, r.kept) for r in found) == earlier(many, 5)
 
 
+def some_words(n, seed):
+    return " ".join(f"w{seed * 7919 % 1009}x{k * (seed + 3) % 997}" for k in range(n))
+
+
+def test_shards_divide_rows_of_one_id(make):
+    from pyspark.sql import functions as F
+
+    from reelgraph.llm.common import sharded
+
+    many = [(None if k % 3 else 7, some_words(12, k)) for k in range(300)]
+    assert sharded(make(many), 10).groupBy("shard").count().agg(F.max("count")).first()[0] < 60
+    # a passage in rows of one id stays in one of them
+    some = [(None, f"{some_words(3, k)} {some_words(25, 500)} {some_words(3, 100 + k)}") for k in range(12)]
+    found = remove_earlier_passages(make(some), 20, shards=5).collect()
+    assert sorted(r.n_removed for r in found) == [0] + [25] * 11
+    assert bag((r.doc_id, r.n_bytes, r.n_removed, bytes(r.kept)) for r in remove_repeated_bytes(make(some), 40, shards=5).collect()) == repeats(some, 40)
+
+
 # ---- 2 -----------------------------------------------------------------------
 
 
@@ -233,6 +251,29 @@ def test_components_of_a_path(spark):
 # ---- 4 -----------------------------------------------------------------------
 
 
+def check_edits(make, rows):
+    found = lz.edited_documents(make(rows)).collect()
+    order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
+    want = []
+    for k, (i, t) in enumerate(order):
+        t, other = t or "", order[(k + 1) % len(order)][1] or ""
+        edited = t[: len(t) - len(t) // 2] + other[: len(t) // 2]
+        a, e, o = map(lz.fingerprint, (t, edited, other))
+        want.append((i, len(t), hashlib.sha256(edited.encode()).hexdigest(), lz.as_text(a), lz.as_text(e), lz.likeness(a, e), lz.likeness(a, o)))
+    assert bag(tuple(r) for r in found) == bag(want)
+
+
+def test_an_id_of_many_rows_fills_several_ranges(make, monkeypatch):
+    from pyspark.sql import functions as F
+
+    many = [(None if k % 3 else k, some_words(6, k)) for k in range(240)] + [(300, some_words(6, k)) for k in range(60)] + [(301, "z")]
+    monkeypatch.setattr(lz, "shard_count", lambda docs: 12)
+    filled = lz._ranged(make(many).fillna({"doc_id": -(2**63)}), 12).groupBy("shard").count()
+    assert filled.count() > 8 and filled.agg(F.max("count")).first()[0] < 100
+    check_edits(make, many)
+    check_edits(make, [(5, "same text")] * 40 + [(6, "other text")] * 3)
+
+
 def test_fingerprints(make, rows):
     def phrases(text):
         seen, w = set(), ""
@@ -247,15 +288,7 @@ def test_fingerprints(make, rows):
         seen: set = set()
         lz.parse(t or "", 0, seen, [])
         assert seen == phrases(t or "")
-    found = lz.edited_documents(make(rows)).collect()
-    order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
-    want = []
-    for k, (i, t) in enumerate(order):
-        t, other = t or "", order[(k + 1) % len(order)][1] or ""
-        edited = t[: len(t) - len(t) // 2] + other[: len(t) // 2]
-        a, e, o = map(lz.fingerprint, (t, edited, other))
-        want.append((i, len(t), hashlib.sha256(edited.encode()).hexdigest(), lz.as_text(a), lz.as_text(e), lz.likeness(a, e), lz.likeness(a, o)))
-    assert bag(tuple(r) for r in found) == bag(want)
+    check_edits(make, rows)
     assert lz.edited_documents(make([])).count() == 0
     assert lz.edited_documents(make([(1, "abcd")])).first().near_next == 1.0
     assert lz.fingerprint_documents(make(rows)).count() == len(rows)
