@@ -125,6 +125,13 @@ def minimum_places(h: np.ndarray, starts: np.ndarray, low: np.ndarray, w: int) -
     return at, h[at]
 
 
+def among(low: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """Which of the window minima are among the values. Neighbouring windows
+    mostly share their minimum, so it is looked up once for each run of them."""
+    head = np.flatnonzero(np.append(True, low[1:] != low[:-1])[: len(low)])
+    return np.repeat(np.isin(low[head], values), np.diff(np.append(head, len(low))))
+
+
 def runs(mask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Starts and ends of the maximal runs of True."""
     edge = np.diff(np.concatenate(([0], mask.view(np.int8), [0])))

@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..runtime import prepare, table
-from .common import Shard, beside, copies, copy_map, covered, minimum_places, repeated_minima, restored, runs, shard_count, sharded
+from .common import Shard, among, beside, copies, copy_map, covered, minimum_places, repeated_minima, restored, runs, shard_count, sharded
 from .fm_index import FMIndex
 from .textnum import byte_sums, runs_hash, spans_hash, starts_within, window_min, words
 
@@ -87,8 +87,8 @@ def remove_earlier_passages(docs: DataFrame, length: int = 20, shards: int | Non
         values, seen = given["value"].to_numpy().view(np.uint64), given["n"].to_numpy()
         shard = Shard(left, copy_map(right.filter(pc.is_valid(right["doc_id"]))))
         own = _Words(shard, length)
-        frequent = np.isin(own.low, values[seen >= FREQUENT])
-        pick = np.isin(own.low, values)
+        frequent = among(own.low, values[seen >= FREQUENT])
+        pick = among(own.low, values)
         starts, minimum, frequent = own.starts[pick], own.low[pick], frequent[pick]
         if not len(starts):
             return _STRETCH_ARROW.empty_table()

@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..runtime import prepare, table
-from .common import Shard, beside, copies, copy_map, covered, minimum_places, repeated_minima, restored, runs, shard_count, sharded
+from .common import Shard, among, beside, copies, copy_map, covered, minimum_places, repeated_minima, restored, runs, shard_count, sharded
 from .suffix import common_prefixes, pack_bytes, suffix_array
 from .textnum import byte_sums, spans_hash, window_min
 
@@ -125,7 +125,7 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 200, shards: int | None
             me, values = left["shard"][0].as_py(), right.filter(pa.compute.is_valid(right["value"]))["value"].to_numpy()
             shard = Shard(left, copy_map(right.filter(pa.compute.is_valid(right["doc_id"]))))
             starts, minima = _windows(shard, length)
-            starts = starts[np.isin(minima, values.view(np.uint64))]
+            starts = starts[among(minima, values.view(np.uint64))]
             if len(starts):
                 keys, place = _window_keys(shard, starts, length)
                 again = np.zeros(len(keys), bool)
