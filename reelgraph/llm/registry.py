@@ -9,7 +9,7 @@ from .jaccard_join import OP3_SQL, op3_jaccard_join
 from .language_id import op9_language_id
 from .lz_fingerprint import op4_lz_fingerprint
 from .packing import op7_vector_packing
-from .suffix_dedup import op1_suffix_array_dedup
+from .suffix_dedup import OP1_SQL, op1_suffix_array_dedup
 from .token_files import op6_token_files
 from .toxicity import op10_toxicity_fm
 
@@ -27,6 +27,7 @@ QUERIES = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op1_suffix_array_dedup": OP1_SQL,
     "op2_chat_format": OP2_SQL,
     "op3_jaccard_join": OP3_SQL,
     "op5_fm_substring_dedup": OP5_SQL,

@@ -229,3 +229,20 @@ def _rows(doc_id: list, n_bytes: list, removed: list, spans: list, kept: list, d
 def op1_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = remove_repeated_bytes(table(prepare(spark), sf_dir, "documents"))
     return found.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
+# Bytes as pairs of hex digits; windows are cut from pieces, as a cut from a very long string reads it from its start.
+OP1_SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+piece AS (SELECT r, p, substr(h, 2 * p + 1, 1396) AS h FROM d, unnest(range(0, CAST(length(h) // 2 - 199 AS BIGINT), 499)) AS t(p) WHERE length(h) >= 400),
+win AS (SELECT r, p + i AS i, sha256(substr(h, 2 * i + 1, 400)) AS s FROM piece, unnest(range(0, CAST(least(499, length(h) // 2 - 199) AS BIGINT))) AS t(i)),
+again AS (SELECT r, i FROM win QUALIFY count(*) OVER (PARTITION BY s) > 1),
+ends AS (SELECT r, i, i - coalesce(lag(i) OVER (PARTITION BY r ORDER BY i), -201) > 200 AS fresh FROM again),
+span AS (SELECT r, min(i) AS a, max(i) + 200 AS z FROM (SELECT r, i, sum(fresh::INT) OVER (PARTITION BY r ORDER BY i) AS k FROM ends) GROUP BY r, k),
+part AS (SELECT r, a, z, coalesce(lag(z) OVER (PARTITION BY r ORDER BY a), 0) AS last FROM span),
+cut AS (SELECT r, count(*) AS n_spans, sum(z - a) AS n_removed, max(z) AS z,
+               string_agg(substr(h, 2 * last + 1, 2 * (a - last)), '' ORDER BY a) AS kept FROM part JOIN d USING (r) GROUP BY r)
+SELECT doc_id, (length(h) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans,
+       sha256(unhex(coalesce(kept, '') || substr(h, 2 * coalesce(z, 0) + 1))) AS kept_sha256
+FROM d LEFT JOIN cut USING (r)
+"""
