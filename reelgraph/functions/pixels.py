@@ -42,8 +42,10 @@ def cosine(a: Column, b: Column) -> Column:
 
 
 def jitter(run: Column, ident: Column) -> Column:
-    """Portable stand-in for chance: a hash below 2**31 of run and id."""
-    return F.pmod(ident * F.lit(2654435761) + run * F.lit(40503), F.lit(2147483648))
+    """Portable stand-in for chance: a hash below 2**31 of run and id. Both are taken
+    modulo 2**31 first, so that no product leaves 64 bits, whatever the id."""
+    below = lambda c: F.pmod(c.cast("long"), F.lit(2147483648))
+    return below(below(ident) * F.lit(2654435761 % 2147483648) + below(run) * F.lit(40503))
 
 
 def div(a: Column, b) -> Column:

@@ -208,7 +208,7 @@ def mitigate(tasks: DataFrame, strategy: str) -> DataFrame:
     if strategy == "none":
         return tasks.select("video_id", "chunk_id", (d + x + w).alias("finish_ms"), (d + x + w).alias("billed_ms"))
     if strategy == "clone":
-        twin = div(d * (90 + F.pmod(jitter(F.lit(2), F.col("video_id") * 100000 + F.col("chunk_id")), F.lit(21))), 100)
+        twin = div(d * (90 + F.pmod(jitter(F.lit(2), F.pmod("video_id", F.lit(1 << 31)) * 100000 + F.col("chunk_id")), F.lit(21))), 100)
         first = F.least(d + x, twin)
         return tasks.select("video_id", "chunk_id", (first + w).alias("finish_ms"), (2 * first + w).alias("billed_ms"))
     if strategy == "speculate":

@@ -232,3 +232,20 @@ def test_spec_from_json_roundtrip():
     spec = sp.PipelineSpec.from_json(st.BLEND)
     assert spec.levels() == {"left": 1, "right": 1, "mix": 2, "write": 3}
     assert json.loads(st.BLEND)["stages"][2]["delivery"] == "pair"
+
+
+def test_the_hash_holds_for_any_id(spark):
+    from reelgraph.functions.pixels import jitter
+
+    ids = [0, 34_734 * 100_000, 94_999 * 100_000 + 7, 2**62, 2**63 - 1, -5]
+    got = spark.createDataFrame([(k, i) for k, i in enumerate(ids)], "k long, i long").select("k", jitter(F.lit(2), F.col("i")).alias("h"))
+    assert rows(got, "k", "h") == [(k, (i * 2654435761 + 2 * 40503) % 2**31) for k, i in enumerate(ids)]
+
+
+@pytest.mark.parametrize("name", ["q_straggler_clone"])
+def test_stragglers_of_users_with_large_ids(spark, sf, tmp_path, name):
+    from oracle import same
+
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    events.withColumn("user_id", F.col("user_id") + 1_180_000).coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    same(q.QUERIES[name](spark, str(tmp_path)), q.ORACLE_SQL[name].replace("* 2654435761", "* 2654435761::HUGEINT").replace("AS t FROM", "::BIGINT AS t FROM"), str(tmp_path))
