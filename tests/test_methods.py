@@ -242,7 +242,7 @@ def test_the_hash_holds_for_any_id(spark):
     assert rows(got, "k", "h") == [(k, (i * 2654435761 + 2 * 40503) % 2**31) for k, i in enumerate(ids)]
 
 
-@pytest.mark.parametrize("name", ["q_straggler_clone", "q_straggler_ratio", "q_straggler_table"])
+@pytest.mark.parametrize("name", ["q_straggler_clone", "q_straggler_ratio", "q_straggler_table", "q_delivery_times"])
 def test_stragglers_of_users_with_large_ids(spark, sf, tmp_path, name):
     from oracle import same
 
