@@ -97,7 +97,8 @@ def policy_schedule(tasks: DataFrame, group: str, workers: int, policy: str) ->
     takes the earliest chunk as far as it goes before the next one starts."""
     order = {"overall": ["level", F.desc("work_ms"), "task_id"], "first_frame": ["chunk_id", "level", "task_id"]}[policy]
     placed = ordered(tasks, group, order)
-    before = placed.select(group, F.col("task_id").alias("after"), F.col("i").alias("after_i"))
+    # as many rows as tasks, which Spark's estimate (of a few narrow columns) would broadcast
+    before = placed.select(group, F.col("task_id").alias("after"), F.col("i").alias("after_i")).hint("merge")
     return list_schedule(placed.join(before, [group, "after"], "left").withColumn("after_i", F.coalesce("after_i", F.lit(-1))), group, workers)
 
 

@@ -249,3 +249,9 @@ def test_stragglers_of_users_with_large_ids(spark, sf, tmp_path, name):
     events = spark.read.parquet(f"{sf}/events.parquet")
     events.withColumn("user_id", F.col("user_id") + 1_180_000).coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
     same(q.QUERIES[name](spark, str(tmp_path)), q.ORACLE_SQL[name].replace("* 2654435761", "* 2654435761::HUGEINT").replace("AS t FROM", "::BIGINT AS t FROM"), str(tmp_path))
+
+
+@pytest.mark.parametrize("name", ["q_policy_overall", "q_policy_first_frame"])
+def test_no_table_of_all_tasks_is_broadcast(spark, sf, name):
+    plan = q.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "BroadcastExchange" not in plan
