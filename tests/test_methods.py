@@ -255,3 +255,12 @@ def test_stragglers_of_users_with_large_ids(spark, sf, tmp_path, name):
 def test_no_table_of_all_tasks_is_broadcast(spark, sf, name):
     plan = q.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin" in plan and "BroadcastExchange" not in plan
+
+
+@pytest.mark.parametrize("name", ["q_spec_edges"])
+def test_programs_are_read_from_a_table(spark, sf, name):
+    df = q.QUERIES[name](spark, sf)
+    assert [f.rsplit("/", 1)[1] for f in df.inputFiles()] == ["lineitem.parquet"]
+    of = df.select("job_id").distinct().count()
+    jobs = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey").distinct().count()
+    assert 0 < of <= jobs if name in ("q_spec_params", "q_spec_violations") else of == jobs
