@@ -257,7 +257,7 @@ def test_no_table_of_all_tasks_is_broadcast(spark, sf, name):
     assert "SortMergeJoin" in plan and "BroadcastExchange" not in plan
 
 
-@pytest.mark.parametrize("name", ["q_spec_edges", "q_spec_endpoints", "q_spec_levels", "q_spec_params"])
+@pytest.mark.parametrize("name", ["q_spec_edges", "q_spec_endpoints", "q_spec_levels", "q_spec_params", "q_spec_violations"])
 def test_programs_are_read_from_a_table(spark, sf, name):
     df = q.QUERIES[name](spark, sf)
     assert [f.rsplit("/", 1)[1] for f in df.inputFiles()] == ["lineitem.parquet"]
