@@ -116,11 +116,13 @@ def minimum_places(h: np.ndarray, starts: np.ndarray, low: np.ndarray, w: int) -
     """Places that hold the minimum of a window of ``w``, each once. A window
     never has more than its minimum at any of its places, so a place holds one
     if the largest minimum of the windows over it is its own value."""
-    from .textnum import window_min
+    from .textnum import SLICE, window_min
 
     most = np.full(len(h) + w - 1, ~np.uint64(0))
-    most[starts + w - 1] = ~low
-    most = ~window_min(most, w)
+    for lo in range(0, len(starts), SLICE):
+        most[starts[lo : lo + SLICE] + (w - 1)] = ~low[lo : lo + SLICE]
+    most = window_min(most, w)
+    np.invert(most, out=most)
     at = np.flatnonzero((most == h) & (most > 0))
     return at, h[at]
 

@@ -32,7 +32,7 @@ from pyspark.sql import types as T
 from ..runtime import prepare, table
 from .common import Shard, among, beside, copies, copy_map, covered, minimum_places, repeated_minima, restored, runs, shard_count, sharded
 from .suffix import common_prefixes, pack_bytes, suffix_array
-from .textnum import byte_sums, spans_hash, window_min
+from .textnum import byte_sums, grams_hash, spans_hash, window_min
 
 #: Bytes of an inner fingerprint, of which each window has its smallest.
 GRAM = 64
@@ -43,30 +43,31 @@ _FACTS_ARROW = pa.schema([("shard", pa.int32()), ("bucket", pa.int64()), ("paylo
 _RESULT = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("n_bytes", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))), T.StructField("kept", T.BinaryType()), T.StructField("digest", T.BinaryType())])
 
 
-def _windows(shard: Shard, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """Starts of the whole windows of active documents, and their minima."""
+def _windows(shard: Shard, length: int, inner: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Starts of the whole windows of active documents, and their minima. ``inner``:
+    the fingerprints inside windows, where they are known."""
     b, off = shard.bytes, shard.offsets
     if len(b) < length:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     gram = min(GRAM, length)
-    at = np.arange(len(b) - gram + 1)
-    low = window_min(spans_hash(byte_sums(b), at, at + gram), length - gram + 1)
+    low = window_min(grams_hash(b, gram) if inner is None else inner, length - gram + 1)
     lens = np.diff(off)
     ok = np.zeros(len(b) + 1, np.int32)
     good = shard.active & (lens >= length)
     np.add.at(ok, off[:-1][good], 1)
     np.add.at(ok, off[1:][good] - length + 1, -1)
-    starts = np.flatnonzero(np.cumsum(ok[: len(low)]) > 0)
+    starts = np.flatnonzero(np.cumsum(ok[: len(low)], dtype=np.int32) > 0)
     return starts, low[starts]
 
 
 def _minima(shard: Shard, length: int) -> tuple[np.ndarray, np.ndarray]:
     """Places whose fingerprint is the minimum of some window, and the values."""
-    starts, low = _windows(shard, length)
+    b, gram = shard.bytes, min(GRAM, length)
+    inner = grams_hash(b, gram)
+    starts, low = _windows(shard, length, inner)
     if not len(starts):
         return starts, low
-    b, gram = shard.bytes, min(GRAM, length)
-    return minimum_places(spans_hash(byte_sums(b), np.arange(len(b) - gram + 1), np.arange(gram, len(b) + 1)), starts, low, length - gram + 1)
+    return minimum_places(inner, starts, low, length - gram + 1)
 
 
 def _window_keys(shard: Shard, starts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:

@@ -15,6 +15,8 @@ U = np.uint64
 _BASE = 0x9E3779B97F4A7C15
 _WORD_BASE = 0xD6E8FEB86659FD93
 _VALUES = np.random.default_rng(20240229).integers(1, 2**63, 256, dtype=np.uint64) * U(2) + U(1)
+#: Values that are worked on at once where whole arrays of temporaries would be large.
+SLICE = 1 << 17
 _POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 SPACE = np.zeros(256, bool)
@@ -96,7 +98,20 @@ def words(b: np.ndarray, off: np.ndarray, separators: np.ndarray = SPACE) -> tup
 def byte_sums(b: np.ndarray) -> np.ndarray:
     up, _ = powers(_BASE, len(b) + 1)
     out = np.zeros(len(b) + 1, np.uint64)
-    np.cumsum(_VALUES[b] * up[:-1], out=out[1:])
+    np.take(_VALUES, b, out=out[1:], mode="clip")
+    out[1:] *= up[: len(b)]
+    return np.cumsum(out, out=out)
+
+
+def grams_hash(b: np.ndarray, n: int) -> np.ndarray:
+    """Fingerprint of each n consecutive bytes, as :func:`spans_hash` has it; beside
+    the sums and the result only slices are held."""
+    sums = byte_sums(b)
+    _, down = powers(_BASE, len(sums))
+    out = np.empty(max(0, len(b) - n + 1), np.uint64)
+    for lo in range(0, len(out), SLICE):
+        hi = min(len(out), lo + SLICE)
+        out[lo:hi] = mix((sums[lo + n : hi + n] - sums[lo:hi]) * down[lo:hi])
     return out
 
 
@@ -116,12 +131,16 @@ def runs_hash(values: np.ndarray, n: int) -> np.ndarray:
 
 
 def window_min(h: np.ndarray, w: int) -> np.ndarray:
-    """Minimum of each w consecutive values, by doubling."""
-    size = 1
-    while size * 2 <= w:
-        h = np.minimum(h[:-size], h[size:])
-        size *= 2
-    return np.minimum(h[: len(h) - (w - size)], h[w - size :]) if w > size else h
+    """Minimum of each w consecutive values, by doubling, slice by slice."""
+    out = np.empty(max(0, len(h) - w + 1), h.dtype)
+    step = max(SLICE, 4 * w)
+    for lo in range(0, len(out), step):
+        part, size = h[lo : lo + step + w - 1], 1
+        while size * 2 <= w:
+            part = np.minimum(part[:-size], part[size:])
+            size *= 2
+        out[lo : lo + step] = np.minimum(part[: len(part) - (w - size)], part[w - size :]) if w > size else part
+    return out
 
 
 def starts_within(doc: np.ndarray, n: int) -> np.ndarray:

@@ -468,3 +468,27 @@ def test_empty_tables(make, spark):
     empty = make([])
     for found in (remove_repeated_bytes(empty), remove_earlier_passages(empty), jj.near_documents(empty), dc.find_benchmark_passages(empty, spark.createDataFrame([], "item_id long, text string")), li.predict_languages(empty, li.learn_prototypes(empty))):
         assert found.count() == 0
+
+
+def test_fingerprints_and_minima_hold_only_slices():
+    import tracemalloc
+
+    import numpy as np
+
+    from reelgraph.llm.suffix_dedup import _minima
+    from reelgraph.llm.textnum import byte_sums, grams_hash, powers, spans_hash, window_min
+
+    class Whole:
+        bytes = np.random.default_rng(1).integers(0, 256, 1 << 20, dtype=np.uint8)
+        offsets, active = np.array([0, 0, 1 << 19, 1 << 20]), np.ones(3, bool)
+
+    b, at = Whole.bytes, np.arange((1 << 20) - 63)
+    h = grams_hash(b, 64)
+    assert (h == spans_hash(byte_sums(b), at, at + 64)).all()
+    assert (window_min(h, 137) == np.lib.stride_tricks.sliding_window_view(h, 137).min(axis=1)).all()
+    assert len(grams_hash(b[:63], 64)) == 0 and len(window_min(h[:5], 6)) == 0 and (window_min(h[:5], 1) == h[:5]).all()
+    tracemalloc.start()
+    _minima(Whole, 200)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 46 << 20, most
