@@ -51,3 +51,20 @@ def test_one_near_copy_stays_whatever_its_id(spark, sf, make):
 def test_run(spark, sf):
     pieces = corpus_pipeline.run(spark, sf)
     assert pieces.selectExpr("max(offset + length)").first()[0] <= 2048
+
+
+def test_memory_is_given_back_before_each_stage(spark, sf, monkeypatch):
+    from reelgraph import runtime
+
+    def collected() -> int:
+        beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+        return sum(b.getCollectionCount() for b in beans if "Young" not in b.getName())
+
+    before = collected()
+    runtime.give_back(spark)
+    assert collected() > before
+    seen = []
+    monkeypatch.setattr(corpus_pipeline, "give_back", seen.append)
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES, 1):
+        stage(spark, spark.read.parquet(f"{sf}/documents.parquet").limit(20), sf)
+        assert len(seen) >= k
